@@ -97,10 +97,11 @@ def n_best_paths(v: Vocabulary, unit: str, n: int) -> list[tuple[float, tuple[in
                 top = best[j - 1] + v.unknown
         best[j] = top
         into.append(edges)
-    # (negative score of the best whole path through here, tie, place, score behind, ids behind as a linked list)
-    heap, tie, out = [(-best[size], 0, size, 0.0, None)], 0, []
+    # (negative score of the best whole path through here, place, tie, score behind, ids behind as a linked list);
+    # among equal scores the entry nearest the start goes first, so ties never widen the search
+    heap, tie, out = [(-best[size], size, 0, 0.0, None)], 0, []
     while heap and len(out) < n:
-        f, _, j, g, tail = heapq.heappop(heap)
+        f, j, _, g, tail = heapq.heappop(heap)
         if j == 0:
             ids: list[int] = []
             while tail is not None:
@@ -110,7 +111,7 @@ def n_best_paths(v: Vocabulary, unit: str, n: int) -> list[tuple[float, tuple[in
             continue
         for i, s, k in into[j]:
             tie += 1
-            heapq.heappush(heap, (-(best[i] + g + s), tie, i, g + s, (unit[j - 1] if k is None else k, tail)))
+            heapq.heappush(heap, (-(best[i] + g + s), i, tie, g + s, (unit[j - 1] if k is None else k, tail)))
     return out
 
 
