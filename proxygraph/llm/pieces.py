@@ -40,6 +40,7 @@ class Vocabulary:
     longest: int
     units: re.Pattern
     solved: dict = field(default_factory=dict, repr=False, compare=False)
+    raw: list[bytes] | None = field(default=None, repr=False, compare=False)
 
     def __getstate__(self):
         return self.__dict__ | {"solved": {}}
@@ -156,7 +157,9 @@ def encode(v: Vocabulary, text: str, n: int = N_BEST) -> list[tuple[float, np.nd
 
 def decode(v: Vocabulary, ids) -> str:
     """Text of piece ids; inverse of every segmentation that ``encode`` gives."""
-    raw = b"".join(v.__dict__.setdefault("_raw", _raw(v))[i] for i in ids)
+    if v.raw is None:
+        v.raw = _raw(v)
+    raw = b"".join([v.raw[i] for i in ids])
     return raw[1:].decode("utf-8", "replace") if raw[:1] == b" " else raw.decode("utf-8", "replace")
 
 
