@@ -61,3 +61,22 @@ def initial_cut(app: str, policy: str, skew: str) -> str:
     if app in ("bfs", "sssp", "bc") and plain and skew == "both":
         return "IE"
     return INITIAL[app]
+
+
+def pattern_row(policy: str, hosts: int, total: int) -> tuple:
+    """(policy, hosts, phases, partners, messages, bytes a message) of one full round that moves ``total`` bytes."""
+    r, c = grid_shape(hosts)
+    phases = {"cart": [r - 1, c - 1], "hvc": [hosts - 1, hosts - 1]}.get(policy, [hosts - 1])
+    sent = hosts * sum(phases)
+    return policy, hosts, len(phases), sum(phases), sent, total // sent if sent else 0
+
+
+def breakeven_runs(part_a: Column, exec_a: Column, part_b: Column, exec_b: Column) -> Column:
+    """Runs after which b's slower partitioning has paid off; null if it never does."""
+    gain = exec_a - exec_b
+    return F.when(gain > 0, F.greatest(F.ceil((part_b - part_a) / gain), F.lit(0)))
+
+
+def geomean_ratio(base: Column, other: Column) -> Column:
+    """Aggregate: geometric mean of base / other."""
+    return F.exp(F.avg(F.ln(base / other)))

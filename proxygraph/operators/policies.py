@@ -13,6 +13,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..functions.model import grid_shape
+from ..plans.lineage import settle
 from ..sources.carriers import M31, Graph, mix31
 
 
@@ -84,8 +85,14 @@ def cut_incoming(g: Graph, hosts: int, balance: str = "edges") -> Partitioned:
 
 
 def cut_hybrid(g: Graph, hosts: int, side: str = "in", factor: int = 4) -> Partitioned:
-    """Edges of low-degree nodes follow that node's owner, edges of hubs the other end's; hubs exceed ``factor`` mean degrees."""
+    """Edges of low-degree nodes follow that node's owner, edges of hubs the other end's; hubs exceed ``factor`` mean degrees.
+
+    ``side`` 'auto' takes the side of the greater maximum degree.
+    """
     deg = degrees(g)
+    if side == "auto":
+        top = deg.agg(F.max("in_deg").alias("i"), F.max("out_deg").alias("o")).first()
+        side = "in" if (top["i"] or 0) >= (top["o"] or 0) else "out"
     key, other = ("dst", "src") if side == "in" else ("src", "dst")
     m = g.edges.count()
     hubs = deg.where(F.col(f"{side}_deg") * g.n > factor * m).select(F.col("id").alias(key), F.lit(True).alias("hub"))
@@ -112,11 +119,13 @@ def cut_cartesian(g: Graph, hosts: int, balance: str = "edges", initial: str = "
     return Partitioned(g, g.edges.withColumn("host", host.cast("int")), blocks.withColumnRenamed("block", "host"), hosts, "cart")
 
 
-def cut_jagged(g: Graph, hosts: int) -> Partitioned:
-    """Row blocks as the Cartesian cut; each row block has column cuts of its own that balance its edges."""
+def cut_jagged(g: Graph, hosts: int, granularity: str = "block") -> Partitioned:
+    """Row blocks as the Cartesian cut; each row block (or each grid row, for 'stripe') has column cuts of its own that balance its edges."""
     r, c = grid_shape(hosts)
     blocks = node_blocks(g, hosts, "edges", "out")
     e = g.edges.withColumn("rb", block_of(F.col("src"), block_bounds(blocks)))
+    if granularity == "stripe":
+        e = e.withColumn("rb", (F.floor(F.col("rb") / c) * c).cast("int"))
     per = e.groupBy("rb", "dst").agg(F.count("*").alias("x"))
     s = prefix_sum(per, ["rb"], "dst", "x", _width(g.n)).join(F.broadcast(e.groupBy("rb").agg(F.count("*").alias("t"))), "rb")
     cuts = s.withColumn("cb", F.least(F.lit(hosts - 1), F.expr(f"s * {hosts} div t")).cast("int")).groupBy("rb", "cb").agg(F.min("dst").alias("lo"))
@@ -141,4 +150,52 @@ def cut_undirected(g: Graph, hosts: int) -> Partitioned:
     return cut_outgoing(symmetrize(g), hosts)
 
 
-CUTS = {"oec": cut_outgoing, "iec": cut_incoming, "hvc": cut_hybrid, "bvc": cut_checkerboard, "jvc": cut_jagged, "cart": cut_cartesian, "random": cut_random}
+def cut_from_owners(g: Graph, owners: DataFrame, hosts: int, end: str = "src", policy: str = "table") -> Partitioned:
+    """A given (id, host) table owns the nodes; edges follow the owner of ``end``.  Owners need not be contiguous, so this is a join."""
+    e = g.edges.join(owners.select(F.col("id").alias(end), "host"), end)
+    return Partitioned(g, e.select("src", "dst", "w", "host"), owners.select("id", "host"), hosts, policy)
+
+
+def cut_communities(g: Graph, hosts: int, rounds: int = 5, edge_imbalance: float = 1.1) -> Partitioned:
+    """Label propagation from balanced blocks: nodes move to the part of most neighbours while it has room for their edges.
+
+    Room is dealt out by a hash of the node in the share of free to asked capacity, so no part's movers are gathered in one task.
+    """
+    deg = degrees(g).select("id", F.col("out_deg").alias("x"))
+    sym = settle(symmetrize(g).edges.select("src", "dst"))
+    part = settle(node_blocks(g, hosts, "edges", "out").withColumnRenamed("block", "host").join(deg, "id"))
+    cap = edge_imbalance * (g.edges.count() or 1) / hosts
+    for k in range(rounds):
+        near = sym.join(part.select(F.col("id").alias("dst"), "host"), "dst").groupBy(F.col("src").alias("id"), "host").agg(F.count("*").alias("c"))
+        best = near.groupBy("id").agg(F.max(F.struct("c", (-F.col("host")).alias("h"))).alias("best"))
+        own = near.join(part.select("id", "host"), ["id", "host"]).select("id", F.col("c").alias("own"))
+        want = part.join(best, "id").join(own, "id", "left").where(F.col("best.c") > F.coalesce("own", F.lit(0))).select("id", (-F.col("best.h")).alias("to"), "x")
+        load = {r["host"]: r["x"] for r in part.groupBy("host").agg(F.sum("x").alias("x")).collect()}  # one row a host
+        asked = {r["to"]: r["x"] for r in want.groupBy("to").agg(F.sum("x").alias("x")).collect()}
+        share = {h: min(1.0, max(0.0, cap - load.get(h, 0)) / x) if x else 1.0 for h, x in asked.items()}
+        if not share:
+            break
+        limit = F.create_map(*(F.lit(v) for h, s in share.items() for v in (h, int(s * 1_000_000))))
+        moved = want.where(F.pmod(F.xxhash64("id", F.lit(k)), F.lit(1_000_000)) < F.element_at(limit, F.col("to"))).select("id", "to")
+        part = settle(part.join(moved, "id", "left").select("id", F.coalesce("to", "host").alias("host"), "x"))
+    return cut_from_owners(g, part.select("id", "host"), hosts, "src", "xec")
+
+
+def reverse(g: Graph) -> Graph:
+    return Graph(g.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w"), g.n)
+
+
+def adjacency(g: Graph, side: str = "out", chunk: int = 4096) -> DataFrame:
+    """(id, part, nbrs): sorted neighbour lists; a hub's list is split by neighbour range into parts of at most ``chunk`` ids."""
+    a, b = ("src", "dst") if side == "out" else ("dst", "src")
+    return g.edges.groupBy(F.col(a).alias("id"), F.expr(f"{b} div {chunk}").alias("part")).agg(F.sort_array(F.collect_list(F.struct(F.col(b).alias("nbr"), "w"))).alias("nbrs"))
+
+
+def subgraph(g: Graph, keep: DataFrame) -> Graph:
+    """Edges between nodes of ``keep`` (id)."""
+    ids = keep.select("id")
+    e = g.edges.join(ids.withColumnRenamed("id", "src"), "src", "left_semi").join(ids.withColumnRenamed("id", "dst"), "dst", "left_semi")
+    return Graph(e, g.n)
+
+
+CUTS = {"oec": cut_outgoing, "iec": cut_incoming, "hvc": cut_hybrid, "bvc": cut_checkerboard, "jvc": cut_jagged, "cart": cut_cartesian, "random": cut_random, "xec": cut_communities}

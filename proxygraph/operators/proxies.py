@@ -55,3 +55,32 @@ def check_partition(pg: Partitioned) -> DataFrame:
         r, c = grid_shape(pg.hosts)
         out = out.union(p.groupBy("id").count().where(F.col("count") > r + c - 1).select(F.lit("replication bound"), "id"))
     return out
+
+
+def replication_profile(pg: Partitioned) -> DataFrame:
+    """(r, nodes): how many nodes have r proxies."""
+    return proxies(pg).groupBy("id").agg(F.count("*").alias("r")).groupBy("r").agg(F.count("*").alias("nodes"))
+
+
+def partner_counts(pg: Partitioned) -> DataFrame:
+    """(host, reduce_partners, bcast_partners): other hosts a host sends to, per phase."""
+    p = partners(pg)
+    count = lambda phase: F.count(F.when(F.col("phase") == phase, 1))
+    return p.groupBy(F.col("from_host").alias("host")).agg(count("reduce").alias("reduce_partners"), count("broadcast").alias("bcast_partners"))
+
+
+def mirrors_per_host(pg: Partitioned) -> DataFrame:
+    """(host, masters, in_mirrors, out_mirrors, interior): interior nodes have no mirror at all."""
+    p = proxies(pg)
+    alone = p.groupBy("id").agg(F.count("*").alias("r")).where("r = 1").select("id", F.lit(1).alias("alone"))
+    mirror = ~F.col("is_master")
+    return p.join(alone, "id", "left").groupBy("host").agg(
+        F.count(F.when(F.col("is_master"), 1)).alias("masters"), F.count(F.when(mirror & F.col("has_in"), 1)).alias("in_mirrors"),
+        F.count(F.when(mirror & F.col("has_out"), 1)).alias("out_mirrors"), F.count("alone").alias("interior"),
+    )
+
+
+def moved_edges(a: Partitioned, b: Partitioned) -> DataFrame:
+    """(from_host, to_host, edges) that differ between two partitions of one graph."""
+    to = b.edges.select("src", "dst", F.col("host").alias("to_host"))
+    return a.edges.select("src", "dst", F.col("host").alias("from_host")).join(to, ["src", "dst"]).where("from_host <> to_host").groupBy("from_host", "to_host").agg(F.count("*").alias("edges"))

@@ -8,8 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import model
-from ..operators import apps, policies, proxies
+from ..operators import apps, policies, programs, proxies, sync
 from ..sources.carriers import CARRIERS, Graph
+from ..streaming import edges as streams
 from . import oracle
 from .lineage import settle
 
@@ -86,6 +87,133 @@ def betweenness(spark, sf_dir, carrier: str) -> DataFrame:
     return apps.betweenness(g, apps.pick_source(g)).select("id", F.round("sigma", 6).alias("sigma"), F.round("delta", 6).alias("delta"))
 
 
+def traced_bfs(spark, sf_dir, policy: str) -> tuple[policies.Partitioned, programs.Run]:
+    pg = placed(spark, sf_dir, "rmat", policy)
+    return pg, programs.run_bfs(pg.graph, apps.pick_source(pg.graph))
+
+
+def sync_bfs(spark, sf_dir, policy: str) -> DataFrame:
+    """Every way to synchronise one bfs: (sync, phase, messages, pairs)."""
+    pg, run = traced_bfs(spark, sf_dir, policy)
+    mirrors, out = settle(sync.routes(pg)), None
+    for kind in sync.SYNCS:
+        one = sync.summary(sync.messages(pg, run.changed, kind, mirrors)).select(F.lit(kind).alias("sync"), "phase", "messages", "pairs")
+        out = one if out is None else out.union(one)
+    return out
+
+
+def sync_sssp(spark, sf_dir, policy: str) -> DataFrame:
+    pg = placed(spark, sf_dir, "basket", policy)
+    run = programs.run_sssp(pg.graph, apps.pick_source(pg.graph))
+    return sync.summary(sync.messages(pg, run.changed))
+
+
+def sync_cc(spark, sf_dir, policy: str) -> DataFrame:
+    g = policies.symmetrize(graph(spark, sf_dir, "rmat"))
+    pg = policies.CUTS[policy](Graph(settle(g.edges), g.n), HOSTS)
+    pg.edges = settle(pg.edges)
+    return sync.summary(sync.messages(pg, programs.run_components(pg.graph).changed))
+
+
+def sync_pr(spark, sf_dir, policy: str) -> DataFrame:
+    pg = placed(spark, sf_dir, "rmat", policy)
+    return sync.summary(sync.messages(pg, programs.every_round(pg.graph, 10)))
+
+
+def dynamic_balance(spark, sf_dir) -> DataFrame:
+    out = None
+    for p in POLICIES:
+        pg, run = traced_bfs(spark, sf_dir, p)
+        one = sync.dynamic_balance(pg, run.changed).select(F.lit(p).alias("policy"), "edges_touched", "balance")
+        out = one if out is None else out.union(one)
+    return out
+
+
+def model_check(spark, sf_dir) -> DataFrame:
+    """Estimated and observed bytes of bfs under three cuts, and the rank of each."""
+    out = None
+    for p in ("iec", "hvc", "cart"):
+        one = sync.model_check(*(lambda x: (x[0], x[1].changed))(traced_bfs(spark, sf_dir, p)))
+        out = one if out is None else out.union(one)
+    return out
+
+
+def round_volume(spark, sf_dir, policy: str) -> DataFrame:
+    """(round, phase, bytes) of a bfs, the cheapest encoding of each pair of hosts."""
+    pg, run = traced_bfs(spark, sf_dir, policy)
+    mirrors = settle(sync.routes(pg))
+    return sync.volume(pg, sync.messages(pg, run.changed, "aware", mirrors), mirrors)
+
+
+def volume_classes(spark, sf_dir) -> DataFrame:
+    per = settle(round_volume(spark, sf_dir, "cart"))
+    return sync.volume_classes(per, 10_000, 100_000)
+
+
+def mirrors(spark, sf_dir, policy: str) -> DataFrame:
+    return proxies.mirrors_per_host(placed(spark, sf_dir, "rmat", policy))
+
+
+def profile(spark, sf_dir, policy: str) -> DataFrame:
+    return proxies.replication_profile(placed(spark, sf_dir, "rmat", policy))
+
+
+def replication_scaling(spark, sf_dir) -> DataFrame:
+    """(policy, hosts, avg_replication) from 4 to 256 hosts."""
+    g, out = graph(spark, sf_dir, "rmat"), None
+    for p in ("oec", "bvc", "cart"):
+        for hosts in (4, 16, 64, 256):
+            one = proxies.replication(policies.CUTS[p](g, hosts)).select(F.lit(p).alias("policy"), F.lit(hosts).alias("hosts"), "avg_replication")
+            out = one if out is None else out.union(one)
+    return out
+
+
+def pattern_table(spark, sf_dir) -> DataFrame:
+    rows = [model.pattern_row(p, h, v << 20) for p in ("ec", "hvc", "cart") for h in (8, 32, 256) for v in (1, 16, 256)]
+    return spark.createDataFrame(rows, "policy string, hosts int, phases int, partners int, messages long, bytes_each long")
+
+
+def initial_cuts(spark, sf_dir) -> DataFrame:
+    rows = [(a, p, k, model.initial_cut(a, p, k)) for a in model.INITIAL for p in ("ec", "hvc", "bvc", "jvc", "cart") for k in ("both", "crawl")]
+    return spark.createDataFrame(rows, "app string, policy string, skew string, initial string")
+
+
+def geomean_published(spark, sf_dir) -> DataFrame:
+    """Geometric mean of edge-cut over Cartesian seconds, by number of hosts."""
+    t = spark.createDataFrame(PUBLISHED, "graph string, app string, hosts int, ec double, cart double, best double")
+    return t.groupBy("hosts").agg(F.round(model.geomean_ratio(F.col("ec"), F.col("cart")), 4).alias("speedup"))
+
+
+def moved(spark, sf_dir) -> DataFrame:
+    return proxies.moved_edges(placed(spark, sf_dir, "rmat", "oec"), placed(spark, sf_dir, "rmat", "cart"))
+
+
+def two_hop(spark, sf_dir) -> DataFrame:
+    """(src, paths): two-step paths from every node, counted by degree, not listed."""
+    g = graph(spark, sf_dir, "basket")
+    deg = policies.degrees(g).select(F.col("id").alias("dst"), "out_deg")
+    return g.edges.join(deg, "dst").groupBy("src").agg(F.sum("out_deg").alias("paths"))
+
+
+def best_policy(spark, sf_dir) -> DataFrame:
+    """Which of two cuts wins each published cell, with subtotals."""
+    t = spark.createDataFrame(PUBLISHED, "graph string, app string, hosts int, ec double, cart double, best double")
+    return t.rollup("hosts", "graph").agg(F.count(F.when(F.col("cart") < F.col("ec"), 1)).alias("cart_wins"), F.count("*").alias("cells"))
+
+
+def stream_windows(spark, sf_dir) -> DataFrame:
+    placed_ = streams.place(streams.event_stream(spark, sf_dir), HOSTS)
+    return streams.drain(streams.balance_windows(placed_, "1 day"), "complete").select(F.unix_micros("start").alias("start_us"), "host", "edges")
+
+
+def stream_assign(spark, sf_dir) -> DataFrame:
+    return streams.drain(streams.place(streams.event_stream(spark, sf_dir), HOSTS)).select("event_id", "src", "dst", "host")
+
+
+def stream_dedup(spark, sf_dir) -> DataFrame:
+    return streams.drain(streams.first_edges(streams.event_stream(spark, sf_dir))).select("event_id", "src", "dst")
+
+
 def regret_published(spark, sf_dir) -> DataFrame:
     t = spark.createDataFrame(PUBLISHED, "graph string, app string, hosts int, ec double, cart double, best double")
     pick = model.choose_policy(F.lit(False), F.lit(True), F.col("hosts"))
@@ -106,6 +234,13 @@ def queries() -> dict:
     out |= {f"q_bfs_messages_{p}": partial(bfs_messages, policy=p) for p in ("oec", "iec", "hvc", "bvc", "cart")}
     out |= {"q_bfs_basket": partial(bfs, carrier="basket"), "q_bfs_rmat": partial(bfs, carrier="rmat"), "q_sssp_basket": partial(sssp, carrier="basket"), "q_pr_basket": partial(pagerank, carrier="basket")}
     out |= {"q_cc_rmat": partial(components, carrier="rmat"), "q_bc_basket": partial(betweenness, carrier="basket"), "q_regret_published": regret_published, "q_decision_tree": decision_tree}
+    for p in ("oec", "iec", "hvc", "bvc", "jvc", "cart"):
+        out |= {f"q_sync_bfs_{p}": partial(sync_bfs, policy=p), f"q_sync_pr_{p}": partial(sync_pr, policy=p), f"q_mirrors_{p}": partial(mirrors, policy=p), f"q_replication_profile_{p}": partial(profile, policy=p)}
+    out |= {f"q_sync_sssp_{p}": partial(sync_sssp, policy=p) for p in ("oec", "cart")} | {f"q_sync_cc_{p}": partial(sync_cc, policy=p) for p in ("oec", "cart")}
+    out |= {"q_static_balance_xec": partial(balance, policy="xec"), "q_replication_xec": partial(replication, policy="xec"), "q_round_volume_cart": partial(round_volume, policy="cart")}
+    out |= {"q_dynamic_balance_bfs": dynamic_balance, "q_model_check": model_check, "q_volume_classes": volume_classes, "q_replication_scaling": replication_scaling, "q_pattern_table": pattern_table}
+    out |= {"q_initial_cut": initial_cuts, "q_geomean_published": geomean_published, "q_rel_moved_edges": moved, "q_rel_two_hop": two_hop, "q_rel_best_policy_rollup": best_policy}
+    out |= {"q_stream_windows": stream_windows, "q_stream_assign": stream_assign, "q_stream_dedup": stream_dedup}
     return out
 
 
@@ -118,6 +253,15 @@ def oracle_sql() -> dict[str, str]:
         }
     out |= {f"q_bfs_messages_{p}": oracle.bfs_messages("rmat", p, HOSTS) for p in ("oec", "iec", "hvc", "bvc", "cart")}
     out |= {"q_bfs_basket": oracle.bfs("basket"), "q_bfs_rmat": oracle.bfs("rmat"), "q_sssp_basket": oracle.sssp("basket"), "q_pr_basket": oracle.pagerank("basket", 10)}
+    for p in ("oec", "iec", "hvc", "bvc", "jvc", "cart"):
+        out |= {f"q_sync_bfs_{p}": oracle.sync_bfs("rmat", p, HOSTS), f"q_sync_pr_{p}": oracle.sync_pr("rmat", p, HOSTS, 10), f"q_mirrors_{p}": oracle.mirrors("rmat", p, HOSTS), f"q_replication_profile_{p}": oracle.profile("rmat", p, HOSTS)}
+    out["q_dynamic_balance_bfs"] = oracle.dynamic_balance("rmat", POLICIES, HOSTS)
+    out["q_rel_moved_edges"] = oracle.moved("rmat", "oec", "cart", HOSTS)
+    out["q_rel_two_hop"] = oracle.two_hop("basket")
+    out["q_geomean_published"] = f"SELECT hosts, round(exp(avg(ln(ec / cart))), 4) AS speedup FROM (VALUES {oracle.values(PUBLISHED)}) t(graph, app, hosts, ec, cart, best) GROUP BY hosts"
+    out["q_rel_best_policy_rollup"] = f"SELECT hosts, graph, count(*) FILTER (cart < ec) AS cart_wins, count(*) AS cells FROM (VALUES {oracle.values(PUBLISHED)}) t(graph, app, hosts, ec, cart, best) GROUP BY ROLLUP (hosts, graph)"
+    out["q_regret_published"] = f"SELECT graph, app, hosts, round(100 * (c - best) / c, 2) AS regret FROM (SELECT *, CASE WHEN hosts > 32 THEN cart ELSE ec END AS c FROM (VALUES {oracle.values(PUBLISHED)}) t(graph, app, hosts, ec, cart, best))"
+    out |= {"q_stream_windows": oracle.stream_windows(HOSTS), "q_stream_assign": oracle.stream_assign(HOSTS), "q_stream_dedup": "SELECT event_id, user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) AS dst FROM events"}
     out["q_decision_tree"] = (
         "SELECT offline, long_running, hosts, CASE WHEN hosts > 32 AND (offline OR long_running) THEN 'cart' ELSE 'ec' END AS policy "
         "FROM (VALUES (false), (true)) a(offline), (VALUES (false), (true)) b(long_running), (VALUES (8), (32), (64), (256)) c(hosts)"

@@ -1,21 +1,25 @@
-"""Lineage cuts for iterative plans: a table in the shared checkpoint folder, which survives lost executors."""
+"""Lineage cuts for iterative plans: tables in the shared checkpoint folder, which survive lost executors."""
 
 from __future__ import annotations
 
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 
 
-def settle(df: DataFrame) -> DataFrame:
-    """Write ``df`` once to the session's checkpoint folder (a local one only where none is set) and read it back."""
-    spark = df.sparkSession
+def scratch(spark: SparkSession) -> str:
+    """A fresh path below the session's checkpoint folder (a local one only where none is set)."""
     sc = spark.sparkContext
     root = sc.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="proxygraph-"))
         root = sc.getCheckpointDir()
-    path = f"{root.rstrip('/')}/s-{uuid.uuid4().hex}"
+    return f"{root.rstrip('/')}/s-{uuid.uuid4().hex}"
+
+
+def settle(df: DataFrame, path: str | None = None) -> DataFrame:
+    """Write ``df`` once and read it back."""
+    path = path or scratch(df.sparkSession)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -112,3 +112,71 @@ def pagerank(carrier: str, rounds: int) -> str:
 
 def properties(carrier: str) -> str:
     return f"WITH RECURSIVE {CARRIERS[carrier]},\n{_DEG}\nSELECT count(*) AS nodes, (SELECT count(*) FROM e) AS edges, max(od) AS max_out, max(idg) AS max_in FROM deg"
+
+
+def sync_bfs(carrier: str, policy: str, p: int) -> str:
+    """Messages of aware, gas and full synchronisation; a mirror sends in every round in which it has a candidate."""
+    return placement(carrier, policy, p) + f""",\n{PROX},\n{SOURCE},\n{LEVELS},
+mi AS MATERIALIZED (SELECT px.id, px.host, own.host AS owner, has_in, has_out FROM px JOIN own USING (id) WHERE NOT is_master),
+held AS (SELECT DISTINCT level + 1 AS round, dst AS id, asg.host FROM asg JOIN lv ON lv.id = src),
+msg AS (SELECT 'aware' AS sync, 'reduce' AS phase, mi.host AS a, owner AS b FROM held JOIN mi USING (id, host)
+  UNION ALL SELECT 'aware', 'broadcast', owner, host FROM lv JOIN mi USING (id) WHERE has_out
+  UNION ALL SELECT 'gas', 'reduce', mi.host, owner FROM (SELECT DISTINCT round, id FROM held) JOIN mi USING (id)
+  UNION ALL SELECT 'gas', 'broadcast', owner, host FROM lv JOIN mi USING (id)
+  UNION ALL SELECT 'full', 'reduce', host, owner FROM mi, range((SELECT max(level) + 1 FROM lv))
+  UNION ALL SELECT 'full', 'broadcast', owner, host FROM mi, range((SELECT max(level) + 1 FROM lv)))
+SELECT sync, phase, count(*) AS messages, count(DISTINCT (a, b)) AS pairs FROM msg GROUP BY 1, 2"""
+
+
+def sync_pr(carrier: str, policy: str, p: int, rounds: int) -> str:
+    return placement(carrier, policy, p) + f""",\n{PROX},
+mi AS (SELECT px.host, own.host AS owner, has_in, has_out FROM px JOIN own USING (id) WHERE NOT is_master)
+SELECT 'reduce' AS phase, {rounds} * count(*) AS messages, count(DISTINCT (host, owner)) AS pairs FROM mi WHERE has_in HAVING count(*) > 0
+UNION ALL SELECT 'broadcast', {rounds} * count(*), count(DISTINCT (owner, host)) FROM mi WHERE has_out HAVING count(*) > 0"""
+
+
+def mirrors(carrier: str, policy: str, p: int) -> str:
+    return placement(carrier, policy, p) + f""",\n{PROX},
+rep AS (SELECT *, count(*) OVER (PARTITION BY id) AS r FROM px)
+SELECT host, count(*) FILTER (is_master) AS masters, count(*) FILTER (NOT is_master AND has_in) AS in_mirrors, count(*) FILTER (NOT is_master AND has_out) AS out_mirrors, count(*) FILTER (r = 1) AS interior FROM rep GROUP BY host"""
+
+
+def profile(carrier: str, policy: str, p: int) -> str:
+    return placement(carrier, policy, p) + f",\n{PROX}\nSELECT r, count(*) AS nodes FROM (SELECT count(*) AS r FROM px GROUP BY id) GROUP BY r"
+
+
+def dynamic_balance(carrier: str, names: tuple, p: int) -> str:
+    def one(name: str) -> str:
+        return f"""({placement(carrier, name, p)},\n{SOURCE},\n{LEVELS},
+wk AS (SELECT level, host, count(*) AS c FROM asg JOIN lv ON lv.id = src GROUP BY 1, 2),
+rd AS (SELECT level, max(c) AS most, sum(c) AS c FROM wk GROUP BY 1)
+SELECT '{name}' AS policy, CAST(sum(c) AS BIGINT) AS edges_touched, round(CAST(sum(most) * {p} AS DOUBLE) / CAST(sum(c) AS DOUBLE), 6) AS balance FROM rd)"""
+
+    return " UNION ALL ".join(f"SELECT * FROM {one(x)}" for x in names)
+
+
+def moved(carrier: str, a: str, b: str, p: int) -> str:
+    return f"""SELECT x.host AS from_host, y.host AS to_host, count(*) AS edges FROM ({placement(carrier, a, p)} SELECT * FROM asg) x
+JOIN ({placement(carrier, b, p)} SELECT * FROM asg) y USING (src, dst) WHERE x.host <> y.host GROUP BY 1, 2"""
+
+
+def two_hop(carrier: str) -> str:
+    return f"WITH RECURSIVE {CARRIERS[carrier]},\n{_DEG}\nSELECT src, CAST(sum(od) AS BIGINT) AS paths FROM e JOIN deg ON id = dst GROUP BY src"
+
+
+def values(rows: list[tuple]) -> str:
+    return ", ".join("(" + ", ".join(f"'{x}'" if isinstance(x, str) else f"CAST({x} AS DOUBLE)" if isinstance(x, float) else str(x) for x in r) + ")" for r in rows)
+
+
+def _placed_events(p: int) -> str:
+    _, c = grid_shape(p)
+    row, col = f"(src * 7919 % 1024 * {p} // 1024)", f"(dst * 7919 % 1024 * {p} // 1024)"
+    return f"SELECT *, CAST({row} // {c} * {c} + {col} % {c} AS INTEGER) AS host FROM (SELECT event_id, ts, user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) AS dst FROM events)"
+
+
+def stream_assign(p: int) -> str:
+    return f"SELECT event_id, src, dst, host FROM ({_placed_events(p)})"
+
+
+def stream_windows(p: int) -> str:
+    return f"SELECT epoch_us(date_trunc('day', ts)) AS start_us, host, count(*) AS edges FROM ({_placed_events(p)}) GROUP BY 1, 2"
