@@ -123,7 +123,8 @@ def learn_profiles(docs: DataFrame, text_col: str, lang_col: str, id_col: str, t
     rows = docs.where(train & F.col(text_col).isNotNull() & F.col(lang_col).isNotNull()).select(F.col(lang_col).alias("lang"), F.col(text_col).alias("text"), F.pmod(F.xxhash64(F.col(id_col)), F.lit(1_000_000)).alias("u"))
     sizes = rows.groupBy("lang").count()
     share = sizes.select("lang", (F.lit(1e6 * train_rows) / F.col("count")).alias("share"))
-    sample = rows.join(share, "lang").where(F.col("u") < F.col("share")).select("lang", "text")
+    # one row a language, fewer than the profiles that reach the driver; a shuffle would move whole texts to a task per language
+    sample = rows.join(F.broadcast(share), "lang").where(F.col("u") < F.col("share")).select("lang", "text")
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
