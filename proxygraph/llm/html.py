@@ -28,7 +28,9 @@ TREES, DEPTH, RATE, BINS = 60, 3, 0.2, 24
 STEP_PAGES = 64
 
 # fixed values: element kinds and attribute words
-SKIPPED = frozenset("script style noscript template head title textarea select svg iframe object canvas math".split())
+SKIPPED = frozenset("script style template title textarea select svg iframe".split())
+#: Skipped elements that may hold flow content; any other ends, if its end tag is left out, where flow content starts.
+HOLDS_FLOW = frozenset("template iframe foreignobject desc".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCK = frozenset(
     "html body main article section div p h1 h2 h3 h4 h5 h6 ul ol li dl dt dd table thead tbody tfoot tr td th caption blockquote pre figure figcaption "
@@ -58,19 +60,23 @@ class _Tree(HTMLParser):
         super().__init__(convert_charrefs=True)
         self.tag, self.parent, self.words, self.mark = [ROOT], [-1], [()], [None]
         self.stack: list[tuple[str, int]] = [(ROOT, 0)]  # (tag, node)
-        self.skip: str | None = None
-        self.skip_depth = self.links = self.block = 0
+        self.skip: list[str] = []  # a skipped element and the elements open in it
+        self.links = self.block = 0
         self.pieces: list[tuple[int, str, int, bool]] = []
 
     def handle_starttag(self, tag, attrs):
+        if self.skip and (tag == "body" or tag in BLOCK and HOLDS_FLOW.isdisjoint(self.skip)):
+            self.skip = []
         if self.skip:
-            self.skip_depth += tag == self.skip
+            if tag not in VOID:
+                self.skip.append(tag)
+            return
+        if tag == "head":  # holds text in skipped elements only; its end tag may be left out
             return
         if tag in SKIPPED:
-            if tag != "head" or len(self.tag) < 4:
-                self.skip, self.skip_depth = tag, 1
+            self.skip = [tag]
             return
-        if tag == "body" and self.skip is None and any(t == "body" for t, _ in self.stack):
+        if tag == "body" and any(t == "body" for t, _ in self.stack):
             return
         if tag in ENDS_P:
             self._close("p", {"button", "table"})
@@ -104,13 +110,12 @@ class _Tree(HTMLParser):
 
     def handle_endtag(self, tag):
         if self.skip:
-            if tag == self.skip:
-                self.skip_depth -= 1
-                if not self.skip_depth:
-                    self.skip = None
-            elif self.skip == "head" and tag == "html":
-                self.skip = None
-            return
+            if tag in self.skip:
+                del self.skip[len(self.skip) - 1 - self.skip[::-1].index(tag) :]
+                return
+            if tag != "head" and all(t != tag for t, _ in self.stack):
+                return
+            self.skip = []  # the enclosing element ends
         if tag in ("html", "body"):
             return
         self._close(tag, BLOCK - {tag} if tag not in BLOCK else set())

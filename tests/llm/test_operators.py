@@ -86,6 +86,24 @@ def test_main_text():
     assert html.extract_many([page, ""], html.classifier()) == ["Head & all One two. Three four, five.", ""]
 
 
+def test_main_text_without_end_tags():
+    """Omitted end tags cost no article text; only skipped elements lose theirs."""
+    nav, foot = '<nav><ul><li><a href="/a">menu</a></ul></nav>', "<footer>&copy; x</footer></body></html>"
+    body = "<h1>Head</h1><p>One two, three.</p>{}<p>Four five, six.</p>"
+    art = f"<article>{body}</article>"
+    pages = [
+        f"<html><head><title>t</title><meta charset=utf-8><body>{nav}{art.format('')}{foot}",
+        f"<html><head><title>t</title>{nav}{art.format('')}{foot}",
+        f"<html><head><title>t</title></head><body>{nav}{art.format('<select><option>no')}{foot}",
+        f"<html><head><title>t</title></head><body>{nav}{art.format('<svg><g><text>no</text>')}{foot}",
+        f"<html><head><title>t</title></head><body>{nav}{art.format('<div><template><p>no</div>')}{foot}",
+        f"<html><head><title>t</title></head><body>{nav}{art.format('<svg><foreignObject><div>no</div></foreignObject></svg>')}{foot}",
+    ]
+    assert html.extract_many(pages, html.classifier()) == ["Head One two, three. Four five, six."] * len(pages)
+    kept = art.format("<p>a <math><mi>x</mi></math> <object>y</object> <canvas>z</canvas> <noscript>w</noscript></p>")
+    assert html.extract_many([f"<html><head><title>t<body>{nav}{kept}{foot}"], html.classifier()) == ["Head One two, three. a x y z w Four five, six."]
+
+
 def test_main_text_of_pages(spark):
     """Pages of the given tables: all text of the article element, nothing else."""
     rows = spark.read.parquet("/root/testdata/sf0.001/pages.parquet").select("html").collect()
