@@ -21,12 +21,13 @@ MIN_GROUP = 200
 REACH = 3
 WINDOW = 8
 SYMBOLS = "#*$%&|<>"
-#: rule -> (value per mille or per cent, least spread, whether low values fail too)
+#: rule -> (value per mille or per cent, least spread, whether low values fail too); REACH * spread must leave room above q3
+#: for values to fail (repeats: below the 300 per mille of base_failed)
 RULES = {
     "word_length": ("word_chars * 100 div n_words", 50, True),
-    "symbols": ("n_symbols * 1000 div n_words", 100, False),
-    "dup_lines": ("n_dup_lines * 1000 div greatest(n_lines, 1)", 300, False),
-    "repeats": ("n_repeat_words * 1000 div n_words", 100, False),
+    "symbols": ("n_symbols * 1000 div n_words", 50, False),
+    "dup_lines": ("n_dup_lines * 1000 div greatest(n_lines, 1)", 120, False),
+    "repeats": ("n_repeat_words * 1000 div n_words", 50, False),
 }
 SALTS = 16
 

@@ -67,6 +67,21 @@ def test_quality_repeats_against_brute_force(spark):
         assert got[i] == len({k + j for k, x in enumerate(win) if win.count(x) > 1 for j in range(8)})
 
 
+def test_quality_rules_reject_beyond_the_base_rules(spark):
+    """In a group of plain texts: half the lines repeated, a fifth of the words in repeated windows, and a fifth of symbols."""
+    plain = lambda i, n: [f"w{i}x{k}" for k in range(n)]
+    rows = [(i, "\n".join(" ".join(plain(i, 60)[k : k + 6]) for k in range(0, 60, 6))) for i in range(250)]
+    unique = [" ".join(plain(300, 100)[k : k + 10]) for k in range(0, 100, 10)]
+    rows.append((300, "\n".join(f"{line}\nread more" for line in unique)))
+    again = plain(301, 10)
+    rows.append((301, " ".join(again + plain(302, 80) + again)))
+    rows.append((302, " ".join(plain(303, 80) + ["#"] * 4 + plain(304, 10) + ["$"] * 4 + plain(305, 10) + ["|"] * 4 + plain(306, 20) + ["%"] * 4 + plain(307, 10) + ["&"] * 8)))
+    docs = spark.createDataFrame([(i, t, "en", "web") for i, t in rows], "doc_id long, text string, lang string, source string")
+    got = {r["doc_id"]: r for r in quality.quality_filter(docs).collect()}
+    assert not any(r["base_failed"] for r in got.values())
+    assert sorted(i for i, r in got.items() if not r["kept"]) == [300, 301, 302]
+
+
 @pytest.mark.parametrize("name", oracles.SQL)
 def test_oracle(spark, name):
     con = duckdb.connect()
