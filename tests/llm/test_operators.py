@@ -121,3 +121,10 @@ def test_language_of_letterless_texts(spark):
     profiles = langid.learn_profiles(docs, "text", "lang", "doc_id", F.lit(True))
     got = {r["doc_id"]: r["lang_pred"] for r in langid.identify(docs, profiles).collect()}
     assert got == {0: "en", 1: "fr", 2: "und", 3: "und", 4: "und"}
+
+
+def test_segmentation_query_returns_its_pieces(spark):
+    from proxygraph.llm import queries
+
+    r = queries.op9_piece_segmentation(spark, "/root/testdata/sf0.001").first()
+    assert len(r["pieces"]) == r["n_pieces"] and r["n_best"][0] == r["pieces"] and len(r["n_best"]) == len(r["n_best_scores"])
