@@ -17,9 +17,9 @@ import numpy as np
 _M1 = np.uint64(0xFF51AFD7ED558CCD)
 _M2 = np.uint64(0xC4CEB9FE1A85EC53)
 _S = np.uint64(33)
-#: Odd multiplier of the polynomial hashes and its inverse modulo 2**64.
+#: Odd multiplier of the polynomial hashes, and of a second, independent one.
 _P = 0x9E3779B97F4A7C15
-_PI = pow(_P, -1, 1 << 64)
+SECOND = 0xD1342543DE82EF95
 _TABLE = np.random.default_rng(20240607).integers(1, 1 << 63, 256, dtype=np.uint64) | np.uint64(1)
 
 
@@ -45,14 +45,24 @@ def _powers(n: int, base: int) -> np.ndarray:
     return out[:n]
 
 
+_KNOWN: dict[int, np.ndarray] = {}
+
+
+def powers(n: int, base: int) -> np.ndarray:
+    """The first n powers of base; a worker keeps the longest list it has needed."""
+    if len(_KNOWN.get(base, ())) < n:
+        _KNOWN[base] = _powers(n, base)
+    return _KNOWN[base][:n]
+
+
 class Rolling:
     """Hash of any stretch [a, b) of a unit sequence in O(1), vectorised."""
 
-    def __init__(self, units: np.ndarray):
+    def __init__(self, units: np.ndarray, base: int = _P):
         n = len(units)
-        self.inv = _powers(n + 1, _PI)
+        self.inv = powers(n + 1, pow(base, -1, 1 << 64))
         self.sums = np.zeros(n + 1, np.uint64)
-        np.cumsum(units * _powers(n, _P), out=self.sums[1:])
+        np.cumsum(units * powers(n, base), out=self.sums[1:])
 
     def raw(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         return (self.sums[b] - self.sums[a]) * self.inv[a]
@@ -143,13 +153,42 @@ def word_units(data: np.ndarray, s: np.ndarray, e: np.ndarray) -> np.ndarray:
     return Rolling(byte_units(data)).stretch(s, e) if len(s) else np.empty(0, np.uint64)
 
 
+def word_hashes(data: np.ndarray, offsets: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """(one hash per word, word offsets); a text longer than ``limit`` is hashed in pieces that end at blanks."""
+    if len(data) <= limit or len(offsets) != 2:
+        s, e, word_offsets = word_bounds(data, offsets)
+        return word_units(data, s, e), word_offsets
+    out, at = [], 0
+    while at < len(data):
+        end = at + limit
+        while end < len(data) and not _BLANK[data[end]]:  # to the next blank, block by block
+            block = _BLANK[data[end : end + limit]]
+            end += int(block.argmax()) if block.any() else len(block)
+        piece = data[at : min(end, len(data))]
+        s, e, _ = word_bounds(piece, np.array([0, len(piece)]))
+        out.append(word_units(piece, s, e) if len(piece) <= 2 * limit else np.array([_long_word(piece[x:y], limit) for x, y in zip(s, e, strict=True)], np.uint64))
+        at = end
+    units = np.concatenate(out)
+    return units, np.array([0, len(units)])
+
+
+def _long_word(word: np.ndarray, limit: int) -> int:
+    """What ``word_units`` gives for one word, piece by piece."""
+    total = 0
+    for at in range(0, len(word), limit):
+        piece = Rolling(byte_units(word[at : at + limit]))
+        total += int(piece.sums[-1]) * pow(_P, at, 1 << 64)
+    return int(mix(np.array([(total + len(word) * int(_M1)) % (1 << 64)], np.uint64))[0])
+
+
 def arrow_text(column) -> tuple[np.ndarray, np.ndarray]:
-    """(uint8 data, int64 offsets) of an Arrow string array; nulls read as empty."""
+    """(uint8 data, int64 offsets) of an Arrow string or binary array; nulls read as empty."""
     import pyarrow as pa
     import pyarrow.compute as pc
 
     col = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
-    col = pc.fill_null(col, "").cast(pa.large_string())
+    binary = pa.types.is_binary(col.type) or pa.types.is_large_binary(col.type)
+    col = pc.fill_null(col, b"" if binary else "").cast(pa.large_binary() if binary else pa.large_string())
     _, off, dat = col.buffers()
     offs = np.frombuffer(off, np.int64)[col.offset : col.offset + len(col) + 1] if off is not None else np.zeros(len(col) + 1, np.int64)
     data = np.frombuffer(dat, np.uint8) if dat is not None else np.empty(0, np.uint8)

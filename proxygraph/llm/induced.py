@@ -4,8 +4,8 @@
 substrings between leftmost-smaller positions by one inducing pass, names them, solves the reduced string
 recursively, and induces the whole order from it.  An inducing pass runs bucket by bucket; inside a bucket
 it advances in waves, each wave being a few array operations, so its cost is linear in the text with a
-small constant.  A reduced string whose alphabet is too large for bucket waves is finished by rank
-doubling.  ``common_prefixes`` compares text only at irreducible positions; all others follow by
+small constant.  Where the alphabet is large against the text, as in most reduced strings, the same pass goes suffix by
+suffix.  Either way every level is induced.  ``common_prefixes`` compares text only at irreducible positions; all others follow by
 subtraction.
 """
 
@@ -13,8 +13,8 @@ from __future__ import annotations
 
 import numpy as np
 
-#: Largest alphabet that is induced bucket by bucket.
-WAVE_ALPHABET = 600
+#: Suffixes per character of the alphabet from which a pass goes bucket by bucket, in array operations.
+WAVE_SHARE = 200
 
 
 def _classify(s: np.ndarray) -> np.ndarray:
@@ -100,60 +100,42 @@ def _induce(s, smaller, lms_sorted, size):
     return sa
 
 
-def _doubling(s: np.ndarray) -> np.ndarray:
-    """Suffix array of integers by rank doubling over unresolved suffixes only."""
+def _induce_by_scan(s, smaller, lms_sorted, size):
+    """The same order, one suffix after the other: for alphabets so large that most buckets hold a few suffixes."""
     n = len(s)
-    order = np.argsort(s, kind="stable")
-    ss = s[order]
-    new = np.concatenate(([True], ss[1:] != ss[:-1]))
-    rank = np.empty(n + 1, np.int64)
-    first = np.flatnonzero(new)
-    rank[order] = np.repeat(first, np.diff(np.append(first, n)))
-    rank[n] = -1
-    h = 1
-    size = np.diff(np.append(first, n))
-    open_groups = size > 1
-    while open_groups.any():
-        slots = np.repeat(open_groups, size).nonzero()[0]
-        items = order[slots]
-        r1 = rank[items]
-        r2 = rank[np.minimum(items + h, n)]
-        key = r1 * (n + 1) + (r2 + 1)
-        o = np.argsort(key, kind="stable")
-        key, items = key[o], items[o]
-        order[slots] = items
-        new = np.concatenate(([True], key[1:] != key[:-1]))
-        first = np.flatnonzero(new)
-        size = np.diff(np.append(first, len(items)))
-        rank[items] = slots[np.repeat(first, size)]
-        open_groups = size > 1
-        keep = np.repeat(open_groups, size)
-        order_slots = slots[keep]
-        # the next round only sees the slots still tied
-        full = np.zeros(n, bool)
-        full[order_slots] = True
-        if not open_groups.any():
-            break
-        items = order[order_slots]
-        size = size[open_groups]
-        h *= 2
-        slots_all = order_slots
-        # re-express as groups over the tied slots
-        while True:
-            r2 = rank[np.minimum(items + h, n)]
-            key = rank[items] * (n + 1) + (r2 + 1)
-            o = np.argsort(key, kind="stable")
-            key, items = key[o], items[o]
-            order[slots_all] = items
-            first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1])))
-            size = np.diff(np.append(first, len(items)))
-            rank[items] = slots_all[np.repeat(first, size)]
-            keep = np.repeat(size > 1, size)
-            if not keep.any():
-                return order
-            items, slots_all = items[keep], slots_all[keep]
-            h *= 2
-    return order
+    s = s.astype(np.int64)
+    ends = np.cumsum(size)
+    head, tail = (ends - size).tolist(), (ends - 1).tolist()
+    bucket = s[lms_sorted]
+    order = np.argsort(bucket, kind="stable")
+    lms, bucket = lms_sorted[order], bucket[order]
+    left = len(lms) - np.arange(len(lms)) - 1 - (len(lms) - np.searchsorted(bucket, bucket, "right"))
+    first = np.full(n, -1, np.int64)
+    first[ends[bucket] - 1 - left] = lms
+    sa = first.tolist()
+    # the bucket that a suffix's left neighbour goes to, -1 for none; the entry past the end serves empty slots
+    larger = np.full(n + 1, -1, np.int64)
+    larger[1:n] = np.where(smaller[: n - 1], -1, s[:-1])
+    into = larger.tolist()
+    if not smaller[n - 1]:
+        c = int(s[n - 1])
+        sa[head[c]] = n - 1
+        head[c] += 1
+    for j in sa:  # sees what the loop itself writes further on
+        c = into[j]
+        if c >= 0:
+            at = head[c]
+            sa[at] = j - 1
+            head[c] = at + 1
+    larger[1:n] = np.where(smaller[: n - 1], s[:-1], -1)
+    into = larger.tolist()
+    for j in reversed(sa):
+        c = into[j]
+        if c >= 0:
+            at = tail[c]
+            sa[at] = j - 1
+            tail[c] = at - 1
+    return np.array(sa, np.int32)
 
 
 def suffix_array(s: np.ndarray, alphabet: int | None = None) -> np.ndarray:
@@ -163,22 +145,22 @@ def suffix_array(s: np.ndarray, alphabet: int | None = None) -> np.ndarray:
     if n < 2:
         return np.arange(n, dtype=np.int64)
     k = int(alphabet or s.max() + 1)
-    if k > WAVE_ALPHABET or n < 64:
-        return _doubling(s.astype(np.int64))
-    s = s.astype(np.uint16)
+    waves = k * WAVE_SHARE <= n
+    s = s.astype(np.uint16 if k < 1 << 16 else np.int32)
+    induce = _induce if waves else _induce_by_scan
     size = np.bincount(s, minlength=k)
     smaller = _classify(s)
     is_lms = smaller[1:n] & ~smaller[: n - 1]
     lms = np.flatnonzero(is_lms) + 1
     if len(lms) > 1:
-        sa = _induce(s, smaller, lms.astype(np.int32), size)
+        sa = induce(s, smaller, lms.astype(np.int32), size)
         mark = np.zeros(n, bool)
         mark[lms] = True
         by_substring = sa[mark[sa]]
         names = _names(s, smaller, lms, by_substring)
         order = np.argsort(names, kind="stable") if names.max() + 1 == len(lms) else suffix_array(names, int(names.max()) + 1)
         lms = lms[order]
-    return _induce(s, smaller, lms.astype(np.int32), size)
+    return induce(s, smaller, lms.astype(np.int32), size)
 
 
 def _names(s, smaller, lms, by_substring):

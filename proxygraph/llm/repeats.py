@@ -1,12 +1,16 @@
 """Shared plan of the two exact repeat removers: anchored runs, their types, and the way back to documents.
 
 1. ``run_table``: one row per run (anchors.py) of every document, written once.
-2. ``run_types``: distinct (anchor, content) with their number of occurrences; a type whose anchor occurs
-   once in the corpus cannot hold a repeat and goes.  Counts are combined before the shuffle, so a passage
+2. ``live_runs``: anchors are counted alone, as eight bytes a run combined before the shuffle; a run whose anchor occurs once
+   in the corpus cannot hold a repeat and goes.
+3. ``run_types``: distinct (anchor, content) of the live runs with their number of occurrences and one of them; a passage
    shared by a third of the corpus is one row per task.
-3. ``fetch``: one occurrence of every remaining type is cut out of its document.
-4. the method itself (suffix arrays, or the de Bruijn graph) flags ranges of every type.
-5. ``covered``: ranges go back to all occurrences and are gathered per document.
+4. ``fetch``: the occurrence of every wanted type is cut out of its document.
+5. the method itself (suffix arrays, or the de Bruijn graph) flags ranges of types.
+6. ``covered``: ranges go back to all occurrences and are gathered per document.
+
+Python holds ``SLICE`` bytes of text and the arrays over them at a time; a longer text is tiled, so that only its own bytes
+(and eight bytes a word) grow with it.
 """
 
 from __future__ import annotations
@@ -22,83 +26,126 @@ from . import anchors
 from .common import Written, with_row_keys
 
 RUN_SCHEMA = "k1 long, k2 long, start int, n_win int, anchor long, content long"
-SPAN = "array<struct<lo:int,hi:int>>"
-
+#: Bytes of text (or units) handled by one round of array operations.
+SLICE = 1 << 20
 
-def _units(batch: pa.RecordBatch, mode: str):
-    data, offsets = anchors.arrow_text(batch.column("text"))
-    if mode == "bytes":
-        return anchors.byte_units(data), offsets
-    s, e, word_offsets = anchors.word_bounds(data, offsets)
-    return anchors.word_units(data, s, e), word_offsets
 
-
-def small_batches(batches, limit: int = 16 << 20):
-    """Slices of record batches with a bounded amount of text (a single longer text stays whole)."""
+def small_batches(batches, text: Callable[[pa.RecordBatch], tuple], limit: int = SLICE) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
+    """(slice, bytes, offsets) of record batches with at most ``limit`` bytes of text (a longer text is a slice by itself)."""
     for batch in batches:
         if batch.num_rows == 0:
             continue
-        _, offsets = anchors.arrow_text(batch.column("text"))
+        data, offsets = text(batch)
         begin = 0
         while begin < batch.num_rows:
             end = int(np.searchsorted(offsets, offsets[begin] + limit, "right")) - 1
             end = min(max(end, begin + 1), batch.num_rows)
-            yield batch.slice(begin, end - begin)
+            part = offsets[begin : end + 1]
+            yield batch.slice(begin, end - begin), data[part[0] : part[-1]], part - part[0]
             begin = end
 
 
+def text_of(name: str) -> Callable[[pa.RecordBatch], tuple]:
+    return lambda batch: anchors.arrow_text(batch.column(name))
+
+
+def units_of(data: np.ndarray, offsets: np.ndarray, mode: str) -> tuple[np.ndarray, np.ndarray]:
+    """(what a unit is hashed from, unit offsets): bytes as they are, or one hash per word."""
+    return (data, offsets) if mode == "bytes" else anchors.word_hashes(data, offsets, SLICE)
+
+
+def tiles(units: np.ndarray, offsets: np.ndarray, width: int, limit: int = SLICE) -> Iterator[tuple[np.ndarray, np.ndarray, int]]:
+    """(units, offsets, shift): the whole slice, or overlapping pieces of the one long text it holds."""
+    if len(units) <= limit + width:
+        yield units, offsets, 0
+        return
+    for at in range(0, len(units) - width + 1, limit):
+        piece = units[at : at + limit + width - 1]
+        yield piece, np.array([0, len(piece)]), at
+
+
 def run_table(docs: DataFrame, mode: str, width: int, gram: int) -> DataFrame:
     """docs: (k1, k2, text)."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in small_batches(batches):
-            units, offsets = _units(batch, mode)
-            r = anchors.runs(units, offsets, width, gram)
-            doc = pa.array(r["doc"])
-            yield pa.record_batch([
-                batch.column("k1").take(doc), batch.column("k2").take(doc),
-                pa.array(r["start"].astype(np.int32)), pa.array(r["n_win"].astype(np.int32)),
-                pa.array(r["anchor"].view(np.int64)), pa.array(r["content"].view(np.int64)),
-            ], names=["k1", "k2", "start", "n_win", "anchor", "content"])
+        for batch, data, offsets in small_batches(batches, text_of("text")):
+            whole, bounds = units_of(data, offsets, mode)
+            for piece, part, shift in tiles(whole, bounds, width):
+                units = anchors.byte_units(piece) if mode == "bytes" else piece
+                r = anchors.runs(units, part, width, gram)
+                doc = pa.array(r["doc"])
+                yield pa.record_batch([
+                    batch.column("k1").take(doc), batch.column("k2").take(doc),
+                    pa.array((r["start"] + shift).astype(np.int32)), pa.array(r["n_win"].astype(np.int32)),
+                    pa.array(r["anchor"].view(np.int64)), pa.array(r["content"].view(np.int64)),
+                ], names=["k1", "k2", "start", "n_win", "anchor", "content"])
 
     return docs.mapInArrow(scan, RUN_SCHEMA)
 
 
-def run_types(runs: DataFrame) -> tuple[DataFrame, Written]:
-    """(anchor, content, n, k1, k2, start, n_win, types): types that may hold repeats, with one occurrence each.
+def live_runs(runs: DataFrame) -> DataFrame:
+    """Runs whose anchor occurs more than once."""
+    busy = runs.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1").select("anchor")
+    return runs.join(busy, "anchor", "left_semi")
+
+
+def run_types(live: DataFrame) -> tuple[DataFrame, Written]:
+    """(anchor, content, n, k1, k2, start, n_win, types, least): types with one occurrence each, how many share the anchor, and the rarest one's count.
 
     The second value is the written table behind it, to drop when it is used up.
     """
-    one = runs.groupBy("anchor", "content").agg(
-        F.count("*").alias("n"), *(F.first(c).alias(c) for c in ("k1", "k2", "start", "n_win"))
-    )
-    one = Written(one)
-    busy = one.df.groupBy("anchor").agg(F.sum("n").alias("occurrences"), F.count("*").alias("types")).where("occurrences > 1")
-    return one.df.join(busy.select("anchor", "types"), "anchor"), one
+    one = Written(live.groupBy("anchor", "content").agg(F.count("*").alias("n"), *(F.first(c).alias(c) for c in ("k1", "k2", "start", "n_win"))))
+    of_anchor = one.df.groupBy("anchor").agg(F.count("*").alias("types"), F.min("n").alias("least"))
+    return one.df.join(of_anchor, "anchor"), one
 
 
 def fetch(docs: DataFrame, types: DataFrame, cut: Callable, schema: str) -> DataFrame:
-    """Bring each document's wanted types to its text and apply ``cut(batch) -> record batches``.
+    """Bring each document's wanted types to its text and apply ``cut(batches) -> record batches``.
 
     The list per document is bounded by the document's own length.
     """
     wanted = types.groupBy("k1", "k2").agg(F.collect_list(F.struct("start", "n_win", "anchor", "content", "n", "types")).alias("wanted"))
-    once = docs.join(wanted, ["k1", "k2"])
-    return once.mapInArrow(cut, schema)
-
-
-def covered(runs: DataFrame, flagged: DataFrame) -> DataFrame:
-    """(k1, k2, spans): covered unit ranges of every document.  ``flagged``: (anchor, content, lo, hi), relative to a run's start."""
-    hit = runs.join(flagged, ["anchor", "content"])
-    return hit.groupBy("k1", "k2").agg(F.collect_set(F.struct((F.col("start") + F.col("lo")).alias("lo"), (F.col("start") + F.col("hi")).alias("hi"))).alias("spans"))
+    return docs.join(wanted, ["k1", "k2"]).mapInArrow(cut, schema)
+
+
+def wanted_pieces(batches, mode: str, width: int, limit: int = SLICE) -> Iterator[tuple[pa.StructArray, np.ndarray, np.ndarray]]:
+    """(wanted types, their units one after the other, offsets), some at a time; repeated rows of the input count once."""
+    last = None
+    for batch, data, offsets in small_batches(batches, text_of("text")):
+        keep, last = first_copies(batch, last)
+        units, bounds = units_of(data, offsets, mode)
+        col = batch.column("wanted")
+        lens = np.where(keep, np.diff(np.asarray(col.offsets)), 0)
+        flat = col.filter(pa.array(keep)).flatten()
+        doc = np.repeat(np.arange(batch.num_rows), lens)
+        want = pa.StructArray.from_arrays([*flat.flatten(), batch.column("k1").take(pa.array(doc))], [*(f.name for f in flat.type), "k1"])
+        begin = bounds[doc] + np.asarray(want.field("start"))
+        size = np.asarray(want.field("n_win")).astype(np.int64) + width - 1
+        total = np.concatenate(([0], np.cumsum(size)))
+        at = 0
+        while at < len(size):
+            end = max(int(np.searchsorted(total, total[at] + limit, "right")) - 1, at + 1)
+            pos = total[at : end + 1] - total[at]
+            index = np.arange(pos[-1]) + np.repeat(begin[at:end] - pos[:-1], size[at:end])
+            yield want.slice(at, end - at), units[index], pos
+            at = end
+
+
+def covered(live: DataFrame, flagged: DataFrame) -> DataFrame:
+    """(k1, k2, spans): covered unit ranges of every document.  ``flagged``: (anchor, content, lo, hi), relative to a run's start.
+
+    Ranges of one type come as one list, so a run meets one row; a hot type's runs are split by the adaptive skew join.
+    """
+    ranges = flagged.groupBy("anchor", "content").agg(F.collect_set(F.struct("lo", "hi")).alias("ranges"))
+    hit = live.join(ranges, ["anchor", "content"]).select("k1", "k2", F.expr("transform(ranges, r -> struct(start + r.lo as lo, start + r.hi as hi))").alias("s"))
+    return hit.groupBy("k1", "k2").agg(F.array_distinct(F.flatten(F.collect_list("s"))).alias("spans"))
 
 
-def skip_copies(batch: pa.RecordBatch, last: tuple | None) -> tuple[pa.RecordBatch, tuple | None]:
-    """Drop rows whose key equals the row before (repeated rows of the input); also returns the last key."""
+def first_copies(batch: pa.RecordBatch, last: tuple | None) -> tuple[np.ndarray, tuple]:
+    """False where a row's key equals that of the row before (repeated rows of the input); also the last key."""
     k1, k2 = np.asarray(batch.column("k1")), np.asarray(batch.column("k2"))
-    same = np.concatenate(([last == (k1[0], k2[0])], (k1[1:] == k1[:-1]) & (k2[1:] == k2[:-1])))
-    last = (k1[-1], k2[-1])
-    return (batch.filter(pa.array(~same)) if same.any() else batch), last
+    new = np.concatenate(([last != (k1[0], k2[0])], (k1[1:] != k1[:-1]) | (k2[1:] != k2[:-1])))
+    return new, (k1[-1], k2[-1])
 
 
 def merge_spans(lo: np.ndarray, hi: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -123,11 +170,14 @@ def span_arrays(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def attach(docs: DataFrame, spans: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """All columns of docs plus ``text`` hidden as __text and ``__spans`` (null: none)."""
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = docs.withColumn("__k1", F.xxhash64(F.col(id_col), text)).withColumn("__k2", F.xxhash64(F.lit("second"), text, F.col(id_col)))
-    s = spans.select(F.col("k1").alias("__k1"), F.col("k2").alias("__k2"), F.col("spans").alias("__spans"))
-    return keyed.join(s, ["__k1", "__k2"], "left").drop("__k1", "__k2")
+    """(row, spans): the rows of docs as structs, so that no name of theirs can clash, and their spans (null: none)."""
+    text = F.coalesce(docs[text_col], F.lit(""))
+    rows = docs.select(F.xxhash64(docs[id_col], text).alias("k1"), F.xxhash64(F.lit("second"), text, docs[id_col]).alias("k2"), F.struct(*(docs[c] for c in docs.columns)).alias("row"))
+    return rows.join(spans, ["k1", "k2"], "left").select("row", "spans")
+
+
+def row_text(text_col: str) -> Callable[[pa.RecordBatch], tuple]:
+    return lambda batch: anchors.arrow_text(batch.column("row").field(text_col))
 
 
 def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:

@@ -4,10 +4,14 @@
 too, in the same or another document; strings are judged on the input.  Matches never cross documents.
 
 Plan: anchored runs (anchors.py) cut the corpus into stretches of windows; only stretches whose anchor occurs
-twice go on, once per distinct content.  They are dealt by anchor to shards; every shard's text is suffix-sorted
-(induced.py) and permuted common prefixes of at least ``width`` flag the windows that occur twice.  Equal windows
-have equal anchors, so they always meet in one shard.  An anchor with more than ``SPLIT_TYPES`` distinct contents is
-not gathered: its windows are counted by their own content instead, spread over all tasks.
+twice go on, once per distinct content with the number of its copies.  They are dealt by anchor to shards; every shard's
+text is suffix-sorted (induced.py) and permuted common prefixes of at least ``width`` flag the windows that occur twice.  Equal
+windows have equal anchors, so they always meet in one shard.  Contents of an anchor all of which have copies are
+repeats by themselves and need no sorting.
+
+An anchor with more than ``hot`` contents would make a shard too large.  Its contents are anchored again by longer substrings (the
+next of ``grams``), which deals their windows to smaller groups; a substring as long as the window is the window itself, so every group is
+bounded in the end, and every group is suffix-sorted.
 """
 
 from __future__ import annotations
@@ -19,66 +23,73 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window as W
 from pyspark.sql import types as T
 
 from . import anchors, induced, repeats
 from .common import Written
 
 #: Bytes of text in one suffix array, at least one anchor's group.
-SHARD_BYTES = 2 << 20
-#: Distinct contents of one anchor beyond which its windows are counted apart.
-SPLIT_TYPES = 1500
+SHARD_BYTES = 1 << 19
+#: Distinct contents of one anchor beyond which they are anchored again.
+HOT_TYPES = 2000
 
-
-FRAGMENT = "anchor long, content long, n long, frag binary, wins array<long>"
+FRAGMENT = "anchor long, content long, n long, types long, frag binary"
+FLAGGED = "anchor long, content long, lo int, hi int"
 
 
 def _cut(width: int):
-    """Texts with wanted types to fragments; types of a split anchor give the hashes of their windows instead."""
+    """Texts with wanted types to fragments."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for want, data, pos in repeats.wanted_pieces(batches, "bytes", width):
+            yield pa.record_batch([*(want.field(k) for k in ("anchor", "content", "n", "types")), _binary(data, pos)], names=["anchor", "content", "n", "types", "frag"])
+
+    return run
+
+
+def _binary(data: np.ndarray, pos: np.ndarray) -> pa.Array:
+    return pa.BinaryArray.from_buffers(pa.binary(), len(pos) - 1, [None, pa.py_buffer(pos.astype(np.int32)), pa.py_buffer(data)])
+
+
+PART = "anchor long, content long, n long, at int, sub_anchor long, sub_content long, frag binary"
+
+
+def _anchor_again(width: int, gram: int):
+    """Fragments to their runs under a longer anchor."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last = None
-        for batch in repeats.small_batches(batches):
-            batch, last = repeats.skip_copies(batch, last)
-            if batch.num_rows == 0:
-                continue
-            data, offsets = anchors.arrow_text(batch.column("text"))
-            col = batch.column("wanted")
-            lens = np.diff(np.asarray(col.offsets))
-            flat = col.flatten()
-            doc = np.repeat(np.arange(batch.num_rows), lens)
-            begin = offsets[doc] + np.asarray(flat.field("start"))
-            n_win = np.asarray(flat.field("n_win")).astype(np.int64)
-            hot = np.asarray(flat.field("types")) > SPLIT_TYPES
-            size = np.where(hot, 0, n_win + width - 1)
+        for batch, data, offsets in repeats.small_batches(batches, lambda b: anchors.arrow_text(b.column("frag"))):
+            r = anchors.runs(anchors.byte_units(data), offsets, width, gram)
+            size = r["n_win"] + width - 1
             pos = np.concatenate(([0], np.cumsum(size)))
-            index = np.arange(pos[-1]) + np.repeat(begin - pos[:-1], size)
-            frag = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(size), [None, pa.py_buffer(pos.astype(np.int64)), pa.py_buffer(data[index])]).cast(pa.binary())
-            n_hash = np.where(hot, n_win, 0)
-            wpos = np.concatenate(([0], np.cumsum(n_hash)))
-            if wpos[-1]:
-                at = np.arange(wpos[-1]) + np.repeat(begin - wpos[:-1], n_hash)
-                wins = anchors.Rolling(anchors.byte_units(data)).stretch(at, at + width).view(np.int64)
-            else:
-                wins = np.empty(0, np.int64)
+            index = np.arange(pos[-1]) + np.repeat(offsets[r["doc"]] + r["start"] - pos[:-1], size)
+            doc = pa.array(r["doc"])
             yield pa.record_batch([
-                flat.field("anchor"), flat.field("content"), flat.field("n"), frag,
-                pa.ListArray.from_arrays(pa.array(wpos.astype(np.int32)), pa.array(wins)),
-            ], names=["anchor", "content", "n", "frag", "wins"])
+                *(batch.column(k).take(doc) for k in ("anchor", "content", "n")), pa.array(r["start"].astype(np.int32)),
+                pa.array(r["anchor"].view(np.int64)), pa.array(r["content"].view(np.int64)), _binary(data[index], pos),
+            ], names=["anchor", "content", "n", "at", "sub_anchor", "sub_content", "frag"])
 
     return run
 
 
-def hot_ranges(hot: DataFrame, width: int) -> DataFrame:
-    """Flagged ranges of split anchors: windows are counted by their hash, combined before the shuffle."""
-    win = hot.select("anchor", "content", "n", F.posexplode("wins").alias("at", "win"))
-    twice = win.groupBy("anchor", "win").agg(F.sum("n").alias("c")).where("c > 1").select("anchor", "win")
-    hit = win.join(twice, ["anchor", "win"]).select("anchor", "content", "at").distinct()
-    island = F.col("at") - F.row_number().over(W.partitionBy("anchor", "content").orderBy("at"))
-    return hit.withColumn("island", island).groupBy("anchor", "content", "island").agg(
-        F.min("at").alias("lo"), (F.max("at") + width).alias("hi")
-    ).select("anchor", "content", "lo", F.col("hi").cast("int"))
+def flagged_ranges(frags: DataFrame, width: int, grams: tuple[int, ...], hot: int = HOT_TYPES) -> DataFrame:
+    """(anchor, content, lo, hi): repeated ranges of types.  ``frags``: FRAGMENT, written; ``grams``: lengths of the anchors still to try."""
+    cold = frags.where(F.col("types") <= hot) if grams else frags
+    shards = cold.select("anchor", "content", "n", "frag").repartition("anchor").sortWithinPartitions("anchor", "content")
+    found = shards.mapInArrow(_sort_shards(width), FLAGGED)
+    much = frags.where(F.col("types") > hot)
+    if not grams or not much.limit(1).count():
+        return found
+    parts = Written(much.select("anchor", "content", "n", "frag").mapInArrow(_anchor_again(width, grams[0]), PART))
+    one = Written(parts.df.groupBy("sub_anchor", "sub_content").agg(F.sum("n").alias("n"), F.max("frag").alias("frag")))
+    few = one.df.groupBy("sub_anchor").agg(F.count("*").alias("types"), F.min("n").alias("least"))
+    subs = Written(one.df.join(few, "sub_anchor").select(F.col("sub_anchor").alias("anchor"), F.col("sub_content").alias("content"), "n", "types", "frag", "least"))
+    one.drop()
+    copies = subs.df.where("least > 1").select("anchor", "content", F.lit(0).alias("lo"), F.octet_length("frag").alias("hi"))
+    below = copies.union(flagged_ranges(subs.df.where("least = 1 and types > 1").drop("least"), width, grams[1:], hot))
+    below = below.select(F.col("anchor").alias("sub_anchor"), F.col("content").alias("sub_content"), "lo", "hi")
+    back = parts.df.select("anchor", "content", "at", "sub_anchor", "sub_content").join(below, ["sub_anchor", "sub_content"])
+    return found.union(back.select("anchor", "content", (F.col("at") + F.col("lo")).alias("lo"), (F.col("at") + F.col("hi")).alias("hi")))
 
 
 def repeated_windows(frags: list[bytes], weights: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -135,13 +146,13 @@ def _sort_shards(width: int):
     return run
 
 
-def _apply(schema: T.StructType, text_col: str, keep_text: bool):
-    names = [f.name for f in schema.fields]
+OWN = "n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept_bytes binary"
 
+
+def _apply(schema: T.StructType, text_col: str, keep_bytes: bool):
     def run(batches):
-        for batch in batches:
-            data, offsets = anchors.arrow_text(batch.column(text_col))
-            so, lo, hi = repeats.span_arrays(batch.column("__spans"))
+        for batch, data, offsets in repeats.small_batches(batches, repeats.row_text(text_col)):
+            so, lo, hi = repeats.span_arrays(batch.column("spans"))
             n_bytes, n_removed, n_spans, digest, kept = [], [], [], [], []
             for i in range(batch.num_rows):
                 raw = data[offsets[i] : offsets[i + 1]]
@@ -152,37 +163,38 @@ def _apply(schema: T.StructType, text_col: str, keep_text: bool):
                 n_removed.append(len(raw) - len(rest))
                 n_spans.append(len(a))
                 digest.append(hashlib.sha256(rest).hexdigest())
-                kept.append(rest if keep_text else None)
-            own = {
-                "n_bytes": pa.array(n_bytes, pa.int64()), "n_removed": pa.array(n_removed, pa.int64()), "n_spans": pa.array(n_spans, pa.int64()),
-                "kept_sha256": pa.array(digest, pa.string()), "kept_bytes": pa.array(kept, pa.binary()),
-            }
-            yield pa.record_batch([own[n] if n in own else batch.column(n) for n in names], names=names)
+                kept.append(rest if keep_bytes else None)
+            own = [pa.array(n_bytes, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(n_spans, pa.int64()), pa.array(digest, pa.string()), pa.array(kept, pa.binary())]
+            yield pa.record_batch([batch.column("row"), *own], names=schema.names)
 
     return run
 
 
-def remove_repeated_bytes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 200, gram: int = 16, keep_bytes: bool = True) -> DataFrame:
+def remove_repeated_bytes(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 200, grams: tuple[int, ...] = (64, 128, 200), hot: int = HOT_TYPES, keep_bytes: bool = True
+) -> DataFrame:
     """Columns of ``docs`` plus n_bytes, n_removed, n_spans (long), kept_sha256 (hex) and kept_bytes (binary, null unless ``keep_bytes``).
 
-    Own output names replace columns of the same name.  Null text counts as empty; repeated rows are occurrences of each
-    other; a null id is a value like any other; an empty table gives an empty table; texts shorter than ``width`` bytes lose nothing.
+    Own output names replace columns of the same name; any other name is safe.  Null text counts as empty; repeated rows are occurrences of
+    each other; a null id is a value like any other; an empty table gives an empty table; texts shorter than ``width`` bytes lose
+    nothing.  ``grams``: lengths of the anchors, ascending, the last one ``width``.
     """
-    clash = [c for c in ("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept_bytes") if c in docs.columns]
-    docs = docs.drop(*clash)
+    own = T._parse_datatype_string(OWN)
+    docs = docs.drop(*own.names)
     flat = repeats.keyed(docs, id_col, text_col)
-    runs = Written(repeats.run_table(flat, "bytes", width, gram))
-    types, one = repeats.run_types(runs.df)
-    frags = Written(repeats.fetch(flat, types, _cut(width), FRAGMENT))
+    runs = Written(repeats.run_table(flat, "bytes", width, grams[0]))
+    live = Written(repeats.live_runs(runs.df))
+    runs.drop()
+    types, one = repeats.run_types(live.df)
+    types = Written(types)
     one.drop()
-    # a run has at least one window, so only split anchors have an empty fragment
-    shards = frags.df.where(F.octet_length("frag") > 0).select("anchor", "content", "n", "frag")
-    sorted_shards = shards.repartition("anchor").sortWithinPartitions("anchor", "content")
-    found = sorted_shards.mapInArrow(_sort_shards(width), "anchor long, content long, lo int, hi int")
-    flagged = Written(found.union(hot_ranges(frags.df.where(F.size("wins") > 0), width)))
+    frags = Written(repeats.fetch(flat, types.df.where("least = 1 and types > 1"), _cut(width), FRAGMENT))
+    copies = types.df.where("least > 1").select("anchor", "content", F.lit(0).alias("lo"), (F.col("n_win") + (width - 1)).alias("hi"))
+    flagged = Written(copies.union(flagged_ranges(frags.df, width, grams[1:], hot)))
     frags.drop()
-    spans = Written(repeats.covered(runs.df, flagged.df))
-    runs.drop()
+    types.drop()
+    spans = Written(repeats.covered(live.df, flagged.df))
+    live.drop()
     flagged.drop()
-    out = T.StructType([f for f in docs.schema.fields] + list(T._parse_datatype_string("n_bytes long, n_removed long, n_spans long, kept_sha256 string, kept_bytes binary").fields))
-    return repeats.attach(docs, spans.df, id_col, text_col).mapInArrow(_apply(out, text_col, keep_bytes), out)
+    out = T.StructType([T.StructField("row", docs.schema), *own.fields])
+    return repeats.attach(docs, spans.df, id_col, text_col).mapInArrow(_apply(out, text_col, keep_bytes), out).select("row.*", *own.names)
