@@ -145,7 +145,7 @@ def _apply(schema: T.StructType, text_col: str, keep_text: bool):
 def find_spans(flat: DataFrame, width: int = 35, gram: int = 12) -> tuple[Written, Written]:
     """Live runs, and the written occurrences of repeated paths among their types (see ``occurrences``).  ``flat``: (k1, k2, text)."""
     runs = Written(repeats.run_table(flat, "words", width, gram))
-    live = Written(repeats.live_runs(runs.df))
+    live = repeats.live_runs(runs.df)
     runs.drop()
     types, one = repeats.run_types(live.df)
     stretches = Written(repeats.fetch(flat, types, _cut(width), STRETCH))

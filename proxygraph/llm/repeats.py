@@ -83,10 +83,13 @@ def run_table(docs: DataFrame, mode: str, width: int, gram: int) -> DataFrame:
     return docs.mapInArrow(scan, RUN_SCHEMA)
 
 
-def live_runs(runs: DataFrame) -> DataFrame:
+def live_runs(runs: DataFrame) -> Written:
     """Runs whose anchor occurs more than once."""
-    busy = runs.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1").select("anchor")
-    return runs.join(busy, "anchor", "left_semi")
+    # written, so that both sides of the join are plain shuffles, whose hot anchors the adaptive planner can split
+    busy = Written(runs.groupBy("anchor").agg(F.count("*").alias("c")).where("c > 1").select("anchor"))
+    live = Written(runs.join(busy.df, "anchor", "left_semi"))
+    busy.drop()
+    return live
 
 
 def run_types(live: DataFrame) -> tuple[DataFrame, Written]:
@@ -138,7 +141,7 @@ def covered(live: DataFrame, flagged: DataFrame) -> DataFrame:
     """
     ranges = flagged.groupBy("anchor", "content").agg(F.collect_set(F.struct("lo", "hi")).alias("ranges"))
     hit = live.join(ranges, ["anchor", "content"]).select("k1", "k2", F.expr("transform(ranges, r -> struct(start + r.lo as lo, start + r.hi as hi))").alias("s"))
-    return hit.groupBy("k1", "k2").agg(F.array_distinct(F.flatten(F.collect_list("s"))).alias("spans"))
+    return hit.groupBy("k1", "k2").agg(F.flatten(F.collect_set("s")).alias("spans"))
 
 
 def first_copies(batch: pa.RecordBatch, last: tuple | None) -> tuple[np.ndarray, tuple]:

@@ -183,7 +183,7 @@ def remove_repeated_bytes(
     docs = docs.drop(*own.names)
     flat = repeats.keyed(docs, id_col, text_col)
     runs = Written(repeats.run_table(flat, "bytes", width, grams[0]))
-    live = Written(repeats.live_runs(runs.df))
+    live = repeats.live_runs(runs.df)
     runs.drop()
     types, one = repeats.run_types(live.df)
     types = Written(types)
