@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import gc
+import re
 import tempfile
 import uuid
 
@@ -15,10 +16,12 @@ BLANK_CHARS = " \t\n\x0b\x0c\r"
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """Shared folder for written intermediates: the session's checkpoint folder, else (tests) a local one."""
+    """Shared folder for written intermediates: the session's checkpoint folder; a local one only under a local master."""
     sc = spark.sparkContext
     root = sc.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not re.match(r"local(\[|$)", sc.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="proxygraph-"))
         root = sc.getCheckpointDir()
     return root.rstrip("/")
@@ -52,6 +55,15 @@ def with_row_keys(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     )
 
 
+def packed(names: list[str]) -> Column:
+    """The named columns as one struct ``row``, so that no name of theirs can clash with an operator's own."""
+    return F.struct(*[F.col(f"`{c}`") for c in names] or [F.lit(0).alias("none")]).alias("row")
+
+
+def unpacked(names: list[str]) -> list[Column]:
+    return [F.col("row")[c].alias(c) for c in names]
+
+
 def words_of(text: Column) -> Column:
     """array<string> of blank-separated words; [] for null."""
     trimmed = F.btrim(F.coalesce(text, F.lit("")), F.lit(BLANK_CHARS))

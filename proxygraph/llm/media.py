@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import anchors
+from .common import packed, unpacked
 
 SIGNATURE = b"\x89PNG\r\n\x1a\n"
 #: Samples in a row of a packed payload, its padding byte, and the most bytes of one IDAT chunk.
@@ -172,23 +173,25 @@ def payload_of(text: bytes, multiple: int = ROW) -> bytes:
 def encode_column(df: DataFrame, text_col: str = "text", media_col: str = "media", size_col: str = "n_bytes") -> DataFrame:
     """``df`` without text, plus the stored media (binary) and the unpadded byte count.  Null text counts as empty.
 
-    Own names replace columns of the same name; other columns, nulls included, pass through.
+    Own names replace columns of the same name; other columns, nulls included, pass through under any name.  Repeated rows stay; an
+    empty table gives an empty one; a text is held whole, others are handled a bounded amount at a time.
     """
     rest = df.drop(*{text_col, media_col, size_col} & set(df.columns)).columns
-    out = df.select(*rest, F.lit(None).cast("long").alias(size_col), F.lit(None).cast("binary").alias(media_col)).schema
+    held = df.select(packed(rest), F.col(f"`{text_col}`").alias("text"))
+    out = held.select("row", F.lit(None).cast("long").alias("size"), F.lit(None).cast("binary").alias("media")).schema
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            data, off = anchors.arrow_text(batch.column("__text"))
+            data, off = anchors.arrow_text(batch.column("text"))
             begin = 0
             while begin < batch.num_rows:  # bounded output batches
-                end = max(begin + 1, min(batch.num_rows, int(np.searchsorted(off, off[begin] + (16 << 20), "right")) - 1))
+                end = max(begin + 1, min(batch.num_rows, int(np.searchsorted(off, off[begin] + (4 << 20), "right")) - 1))
                 media = [pack(payload_of(data[off[i] : off[i + 1]].tobytes())) for i in range(begin, end)]
                 part = batch.slice(begin, end - begin)
-                yield pa.record_batch([*(part.column(c) for c in rest), pa.array(np.diff(off[begin : end + 1]), pa.int64()), pa.array(media, pa.binary())], names=[*rest, size_col, media_col])
+                yield pa.record_batch([part.column("row"), pa.array(np.diff(off[begin : end + 1]), pa.int64()), pa.array(media, pa.binary())], names=out.names)
                 begin = end
 
-    return df.select(*rest, F.col(text_col).alias("__text")).mapInArrow(scan, out)
+    return held.mapInArrow(scan, out).select(*unpacked(rest), F.col("size").alias(size_col), F.col("media").alias(media_col))
 
 
 def decode_features(df: DataFrame, media_col: str = "media") -> DataFrame:

@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import Written, n_words_of
+from .common import Written, n_words_of, packed, unpacked
 
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
@@ -56,19 +56,19 @@ def _parts(df: DataFrame) -> int:
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
-def plan_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 7) -> tuple[DataFrame, DataFrame]:
+def plan_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 7, row_col: str | None = None) -> tuple[DataFrame, DataFrame]:
     """(documents, schedule).
 
-    documents: __row (long, identity of an input row), doc_id, size, source_size, target, taken.
+    documents: __row (long, identity of an input row: ``row_col`` if given, which must be unique), doc_id, size, source_size, target, taken.
     schedule: __row, copy (0, 1, 2), finish, running: the copies taken, in global order of ``running``.
 
     Null text has size 0; null sources are one source, last in order; null ids shuffle as the empty text; repeated rows are rows
     of their own; an empty table gives empty results; documents without words are never scheduled.
     """
-    token = F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.lit("")))), 1, 16)
-    row = F.col("__row") if "__row" in docs.columns else F.monotonically_increasing_id()
-    sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), n_words_of(F.col(text_col)).alias("size"), row.alias("__row"))
-    sized = Written(sized.withColumn("token", token)).df
+    token = F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col(id_col).cast("string"), F.lit("")))), 1, 16)
+    row = F.col(row_col) if row_col else F.monotonically_increasing_id()
+    sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), n_words_of(F.col(text_col)).alias("size"), row.alias("__row"), token.alias("token"))
+    sized = Written(sized).df
     targets = Written(source_targets(sized.groupBy("source").agg(F.sum("size").alias("source_size")))).df
     t = targets.withColumnRenamed("source", "__source")
     full = sized.join(t, sized["source"].eqNullSafe(t["__source"])).drop("__source", "source")
@@ -92,7 +92,8 @@ def plan_mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", so
 
 def mix_sources(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: int = 7) -> DataFrame:
     """The mix itself: rows of ``docs``, each as often as the schedule takes it.  Their order lies in the schedule (plan_mix)."""
-    base = Written(docs.withColumn("__row", F.monotonically_increasing_id())).df
-    plan, _ = plan_mix(base, id_col, text_col, source_col, seed)
+    base = Written(docs.select(packed(docs.columns), F.monotonically_increasing_id().alias("__row"))).df
+    facts = base.select(*(F.col("row")[c].alias(x) for c, x in ((id_col, "id"), (text_col, "text"), (source_col, "source"))), "__row")
+    plan, _ = plan_mix(facts, "id", "text", "source", seed, "__row")
     times = plan.where("taken > 0").select("__row", F.explode(F.sequence(F.lit(1).cast("long"), F.expr("taken div size"))).alias("__n"))
-    return base.join(times, "__row").select(*docs.columns)
+    return base.join(times, "__row").select(*unpacked(docs.columns))

@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import BLANK_CHARS, BLANKS, Written, bound, words_of
+from .common import BLANK_CHARS, BLANKS, Written, bound, packed, unpacked, words_of
 
 SKETCH_BITS = 6
 MIN_GROUP = 200
@@ -66,12 +66,12 @@ def base_metrics(docs: DataFrame, text_col: str = "text") -> DataFrame:
     facts = bound(lines, lambda x: F.struct(F.size(x).cast("long").alias("n"), (F.size(x) - F.size(F.array_distinct(x))).cast("long").alias("dup")))
     words = bound(words_of(F.col(text_col)), lambda w: F.struct(F.size(w).cast("long").alias("n"), repeat_words(w).alias("rep")))
     out = docs.select(
-        *rest,
-        words.alias("__w"), facts.alias("__l"),
+        packed(rest),
+        words.alias("w"), facts.alias("l"),
         F.length(F.translate(t, BLANK_CHARS, "")).cast("long").alias("word_chars"),
         (F.length(t) - F.length(F.translate(t, SYMBOLS, ""))).cast("long").alias("n_symbols"),
     )
-    out = out.select(*rest, F.col("__w.n").alias("n_words"), "word_chars", "n_symbols", F.col("__l.n").alias("n_lines"), F.col("__l.dup").alias("n_dup_lines"), F.col("__w.rep").alias("n_repeat_words"))
+    out = out.select(*unpacked(rest), F.col("w.n").alias("n_words"), "word_chars", "n_symbols", F.col("l.n").alias("n_lines"), F.col("l.dup").alias("n_dup_lines"), F.col("w.rep").alias("n_repeat_words"))
     return out.withColumn("base_failed", (F.col("n_words") < 20) | (100 * F.col("n_repeat_words") > 30 * F.col("n_words")))
 
 
@@ -127,16 +127,20 @@ def quality_filter(docs: DataFrame, text_col: str = "text", lang_col: str = "lan
     """Columns of ``docs`` without the text, plus the base metrics, base_failed and kept.
 
     kept is false if base_failed, else whether every rule's value lies inside the fences.  Null languages and sources are groups of
-    their own.  Rows are joined with thresholds on a salted key, so one group may hold most rows.  Empty in, empty out.
+    their own.  Rows are joined with thresholds on a salted key, so one group may hold most rows.  Own names replace columns of the same
+    name; any other name is safe.  Repeated rows stay; empty in, empty out.
     """
-    m = Written(base_metrics(docs, text_col)).df
-    m = m.withColumn("kept", F.lit(None).cast("boolean")).drop("kept")
-    t = thresholds(Written(sketches(m, lang_col, source_col)).df)
-    t = t.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))).withColumnsRenamed({"lang": "__lang", "source": "__source"})
-    passing = m.where(~F.col("base_failed")).withColumn("__salt", F.pmod(F.xxhash64(*m.columns), F.lit(SALTS)).cast("int"))
-    on = passing[lang_col].eqNullSafe(t["__lang"]) & passing[source_col].eqNullSafe(t["__source"]) & (F.col("__salt") == F.col("salt"))
+    own = ["n_words", "word_chars", "n_symbols", "n_lines", "n_dup_lines", "n_repeat_words", "base_failed", "kept"]
+    rest = [c for c in docs.columns if c not in own and c != text_col]
+    held = docs.select(packed(rest), *(F.col(f"`{c}`").alias(x) for c, x in ((text_col, "text"), (lang_col, "lang"), (source_col, "source"))))
+    m = Written(base_metrics(held)).df
+    t = thresholds(Written(sketches(m, "lang", "source")).df)
+    t = t.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))).withColumnsRenamed({"lang": "lang_t", "source": "source_t"})
+    # equal rows may be a third of all, so the salt is of the place, not of the row; it decides nothing
+    passing = m.where(~F.col("base_failed")).withColumn("spread", F.pmod(F.monotonically_increasing_id(), F.lit(SALTS)).cast("int"))
+    on = passing["lang"].eqNullSafe(t["lang_t"]) & passing["source"].eqNullSafe(t["source_t"]) & (F.col("spread") == F.col("salt"))
     ok = F.lit(True)
     for k, (e, _, _) in RULES.items():
         ok = ok & F.expr(e).between(F.col(f"lo_{k}"), F.col(f"hi_{k}"))
     judged = passing.join(t, on, "left").select(*m.columns, F.coalesce(ok, F.lit(False)).alias("kept"))
-    return judged.unionByName(m.where("base_failed").withColumn("kept", F.lit(False)))
+    return judged.unionByName(m.where("base_failed").withColumn("kept", F.lit(False))).select(*unpacked(rest), *own)
