@@ -2,7 +2,7 @@
 
 Every participant of a conversation takes the assistant's place once: the dialogue is rendered with that speaker as
 assistant, all others as named users and system turns as they are; the mask covers the assistant's words and end marks.
-A conversation is rendered in pieces of ``CHUNK`` turns, so an ordinary one is a single row and one with a third of all
+A conversation is rendered in pieces of ``CHUNK`` turns, one after the other and with ranges of their own, so an ordinary one is a single row and one with a third of all
 turns is many rows; places are counted by two-level prefix sums, never by gathering a conversation.
 """
 
@@ -14,10 +14,15 @@ from pyspark.sql import functions as F
 from .common import Written
 from .mixing import two_level_sum
 
-CHUNK = 64
+CHUNK = 4096
 BEGIN, END, SYSTEM = "<|im_start|>", "<|im_end|>", "system"
 
 
+def _safe(said: Column) -> Column:
+    """The opening of a control mark is defused by a blank."""
+    return F.replace(said, F.lit("<|"), F.lit("< |"))
+
+
 def _head(speaker: Column, me: Column) -> Column:
     who = F.when(speaker == SYSTEM, F.lit(SYSTEM)).when(speaker == me, F.lit("assistant")).otherwise(F.concat(F.lit("user name="), speaker))
     return F.concat(F.lit(BEGIN), who, F.lit("\n"))
@@ -27,12 +32,12 @@ def rotate_perspectives(turns: DataFrame, conv_col: str = "conv_id", turn_col: s
     """(conv_id, perspective, chunk, n_turns, text, mask): ``mask`` lists the trained character ranges as "lo-hi", space-joined.
 
     Turns are ordered by turn, speaker and text (null turns last); a null role speaks as "unknown", a null text is empty; repeated rows
-    are turns of their own; the opening of a control mark inside a text is defused by a blank.  A conversation of system turns only
+    are turns of their own; the opening of a control mark inside a text or a name is defused by a blank, and line ends in a name become blanks.  A conversation of system turns only
     has no participant and gives no row; a null conv_id is a conversation like any other.
     """
     t = turns.select(
-        F.col(conv_col).alias("conv_id"), F.col(turn_col).alias("turn"), F.coalesce(F.col(role_col), F.lit("unknown")).alias("speaker"),
-        F.replace(F.coalesce(F.col(text_col), F.lit("")), F.lit("<|"), F.lit("< |")).alias("said"), F.monotonically_increasing_id().alias("tie"),
+        F.col(conv_col).alias("conv_id"), F.col(turn_col).alias("turn"), F.translate(_safe(F.coalesce(F.col(role_col), F.lit("unknown"))), "\n\r", "  ").alias("speaker"),
+        _safe(F.coalesce(F.col(text_col), F.lit(""))).alias("said"), F.monotonically_increasing_id().alias("tie"),
     )
     # windows and joins want a key without nulls
     t = t.withColumn("conv", F.coalesce(F.concat(F.lit("="), F.col("conv_id").cast("string")), F.lit("")))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .chat import CHUNK
 from .quality import MIN_GROUP, REACH, RULES, SKETCH_BITS, SYMBOLS
 
 _WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
@@ -45,10 +46,10 @@ bad AS (SELECT DISTINCT rid FROM m JOIN th x ON m.lang IS NOT DISTINCT FROM x.la
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND rid NOT IN (SELECT rid FROM bad) AS kept FROM m"""
 
 
-_CHAT = """WITH t AS (SELECT conv_id, coalesce(role, 'unknown') AS speaker, replace(coalesce(text, ''), '<|', '< |') AS said, turn FROM conversations),
+_CHAT = f"""WITH t AS (SELECT conv_id, translate(replace(coalesce(role, 'unknown'), '<|', '< |'), chr(10) || chr(13), '  ') AS speaker, replace(coalesce(text, ''), '<|', '< |') AS said, turn FROM conversations),
 p AS (SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn NULLS LAST, speaker, said) AS place FROM t),
 who AS (SELECT DISTINCT conv_id, speaker AS perspective FROM t WHERE speaker <> 'system'),
-r AS (SELECT p.conv_id, perspective, (place - 1) // 64 AS chunk, place, speaker = perspective AS mine,
+r AS (SELECT p.conv_id, perspective, (place - 1) // {CHUNK} AS chunk, place, speaker = perspective AS mine,
   '<|im_start|>' || CASE WHEN speaker = 'system' THEN 'system' WHEN speaker = perspective THEN 'assistant' ELSE 'user name=' || speaker END || chr(10) AS head,
   said || '<|im_end|>' || chr(10) AS body FROM p JOIN who ON p.conv_id IS NOT DISTINCT FROM who.conv_id),
 s AS (SELECT *, CAST(sum(length(head) + length(body)) OVER (PARTITION BY conv_id, perspective, chunk ORDER BY place) AS BIGINT) AS hi FROM r)
