@@ -51,7 +51,8 @@ def op8_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_piece_segmentation(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
-    return pieces.encode_column(docs).select("doc_id", "n_pieces", "pieces", "score", "n_best_scores", "n_best", "ids_sha256", "n_best_sha256", "round_trip")
+    found = pieces.encode_column(docs, keep=("pieces", "n_best_changes"), keep_text=False)
+    return found.select("doc_id", "n_pieces", "pieces", "score", "n_best_scores", "n_best_changes", "ids_sha256", "n_best_sha256", "round_trip")
 
 
 def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
