@@ -47,12 +47,15 @@ class Written:
         path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def row_keys(id_col: str, text_col: str) -> tuple[Column, Column]:
+    """k1, k2: a 128-bit key of (id, text), equal for repeated rows only; null text reads as empty."""
+    text, id_ = F.coalesce(F.col(text_col), F.lit("")), F.col(id_col)
+    return F.xxhash64(id_, text).alias("k1"), F.xxhash64(F.lit("second"), text, id_).alias("k2")
+
+
 def with_row_keys(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(k1, k2, text): a 128-bit key of (id, text), equal for repeated rows only; null text reads as empty."""
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    return docs.select(
-        F.xxhash64(F.col(id_col), text).alias("k1"), F.xxhash64(F.lit("second"), text, F.col(id_col)).alias("k2"), text.alias("text")
-    )
+    """(k1, k2, text), null text as empty."""
+    return docs.select(*row_keys(id_col, text_col), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
 
 def packed(names: list[str]) -> Column:

@@ -26,7 +26,7 @@ PROFILE_SIZE = 400
 MAX_N = 3
 TRAIN_ROWS = 3000
 #: Documents of one vectorised step, and its most text.
-STEP_DOCS, STEP_BYTES = 1024, 4 << 20
+STEP_DOCS, STEP_BYTES = 1024, 1 << 20
 
 
 @cache

@@ -31,11 +31,11 @@ from .common import packed
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 N_BEST = 4
 #: Units and ids that a worker remembers, the longest unit solved by arrays, and characters in one such pass.
-MEMORY, MEMORY_IDS, ARRAY_UNIT, PASS = 200_000, 4_000_000, 64, 50_000
+MEMORY, MEMORY_IDS, ARRAY_UNIT, PASS = 150_000, 2_000_000, 64, 50_000
 #: Offset of the rank-frequency law.
 OFFSET = 2.7
 #: Bytes of text whose results are held at a time.
-SLICE = 3 << 19
+SLICE = 1 << 20
 _BAR = "▁"
 #: Stands for a literal bar of the text, which must not turn into a blank; no valid text holds it.
 _LITERAL = "\udfff"

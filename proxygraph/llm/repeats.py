@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import anchors
-from .common import Written, with_row_keys
+from .common import Written, packed, row_keys, with_row_keys
 
 RUN_SCHEMA = "k1 long, k2 long, start int, n_win int, anchor long, content long"
 #: Bytes of text (or units) handled by one round of array operations.
@@ -174,8 +174,7 @@ def span_arrays(column) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 def attach(docs: DataFrame, spans: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """(row, spans): the rows of docs as structs, so that no name of theirs can clash, and their spans (null: none)."""
-    text = F.coalesce(docs[text_col], F.lit(""))
-    rows = docs.select(F.xxhash64(docs[id_col], text).alias("k1"), F.xxhash64(F.lit("second"), text, docs[id_col]).alias("k2"), F.struct(*(docs[c] for c in docs.columns)).alias("row"))
+    rows = docs.select(*row_keys(id_col, text_col), packed(docs.columns))
     return rows.join(spans, ["k1", "k2"], "left").select("row", "spans")
 
 
