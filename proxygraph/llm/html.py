@@ -22,8 +22,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-TRAIN_PAGES = 500
-TREES, DEPTH, RATE, BINS = 60, 3, 0.2, 24
+from .common import packed, unpacked
+
+TRAIN_PAGES = 1000
+TREES, DEPTH, RATE, BINS = 70, 4, 0.2, 24
 #: Pages whose nodes are scored together.
 STEP_PAGES = 64
 
@@ -245,6 +247,11 @@ class Boosted:
         return self.base + sum(self._leaf(t, q) for t in self.trees)
 
 
+#: Names of the generated pages.
+ARTICLE_NAMES = "content post-content entry article-body story main-text"
+BOILER_NAMES = sorted(BOILER_WORDS)
+
+
 def _sample_page(r: random.Random) -> str:
     """A generated page; attribute zz tells its labels: 1 article, 0 boilerplate."""
     word = lambda: "".join(r.choice("aeioulnrstdmhc") for _ in range(r.randint(2, 9)))
@@ -254,6 +261,14 @@ def _sample_page(r: random.Random) -> str:
     def attr(words, tags=("div", "section")):
         tag = r.choice(tags)
         name = r.choice(words.split())
+        kind = r.random()
+        if words is ARTICLE_NAMES:  # a name may hold boilerplate words, or say nothing
+            other = r.choice(BOILER_NAMES)
+            name = f"{other}-{name}" if kind < 0.06 else f"{name} {other}" if kind < 0.1 else f"{other}-{word()}" if kind < 0.16 else word() if kind < 0.24 else name
+        elif kind < 0.06:
+            name = f"{r.choice(ARTICLE_NAMES.split())}-{name}"
+        elif kind < 0.1 and tag not in ("div", "section"):
+            name = word()
         return tag, "" if r.random() < 0.15 and tag != "div" else f' {r.choice(("class", "id"))}="{name}{r.choice(("", "-box", " x1", "-main-wrap"))}"'
 
     def drop(words, tags, body):
@@ -263,9 +278,9 @@ def _sample_page(r: random.Random) -> str:
     menu = lambda: "<ul>" + "".join(f"<li>{link()}</li>" for _ in range(r.randint(3, 9))) + "</ul>"
     few = lambda: r.choice([say(3, 14), f"<p>{say(3, 20)}</p>", f"<p>{say(8, 30)} {say(8, 30)}</p>"])
     paras = []
-    for _ in range(r.randint(1, 12)):
+    for _ in range(r.choice((1, 2, r.randint(1, 12)))):
         kind = r.random()
-        text = " ".join(say(4, 25) for _ in range(r.randint(1, 8)))
+        text = " ".join(say(r.choice((1, 4)), 25) for _ in range(r.randint(1, 8)))
         if kind < 0.75:
             paras.append(f"<p>{text}</p>" if r.random() < 0.7 else f"<p><b>{say(2, 9)}<br><p>{text}{link() if r.random() < 0.4 else ''}</p>")
         elif kind < 0.83:
@@ -276,8 +291,8 @@ def _sample_page(r: random.Random) -> str:
             paras.append(f"<blockquote>{text}</blockquote>")
         else:
             paras.append(drop("ad promo share related newsletter", ("div", "aside"), r.choice([few(), menu()])))
-    title = f"<h1>{say(3, 10)}</h1>" if r.random() < 0.85 else ""
-    tag, a = attr("content post-content entry article-body story main-text", ("article", "main", "div", "section", "article"))
+    title = f"<h1>{say(2, 10).rstrip(r.choice(('.', ' ')))}</h1>" if r.random() < 0.85 else ""
+    tag, a = attr(ARTICLE_NAMES, ("article", "main", "div", "section", "article"))
     if r.random() < 0.4 and tag in ("article", "main"):
         a = ""
     if r.random() < 0.15:
@@ -369,14 +384,15 @@ def extract_main_text(pages: DataFrame, html_col: str = "html", text_out: str =
     table pass through; own names replace columns of the same name.  White space is Unicode white space.
     """
     rest = [c for c in pages.columns if c not in (html_col, text_out, chars_out)]
-    schema = T.StructType([pages.schema[c] for c in rest] + [T.StructField(text_out, T.StringType()), T.StructField(chars_out, T.LongType())])
+    held = pages.select(packed(rest), F.col(f"`{html_col}`").alias("html"))
+    schema = T.StructType([held.schema["row"], T.StructField("text", T.StringType()), T.StructField("n_chars", T.LongType())])
     model = classifier()
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for begin in range(0, whole.num_rows, STEP_PAGES):
                 batch = whole.slice(begin, STEP_PAGES)
-                texts = extract_many([h or "" for h in batch.column("__html").to_pylist()], model)
-                yield pa.record_batch([*(batch.column(c) for c in rest), pa.array(texts, pa.string()), pa.array([len(x) for x in texts], pa.int64())], names=schema.names)
+                texts = extract_many([h or "" for h in batch.column("html").to_pylist()], model)
+                yield pa.record_batch([batch.column("row"), pa.array(texts, pa.string()), pa.array([len(x) for x in texts], pa.int64())], names=schema.names)
 
-    return pages.select(*rest, F.col(html_col).alias("__html")).mapInArrow(scan, schema)
+    return held.mapInArrow(scan, schema).select(*unpacked(rest), F.col("text").alias(text_out), F.col("n_chars").alias(chars_out))

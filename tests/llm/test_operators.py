@@ -229,3 +229,13 @@ def test_long_texts_are_tiled(monkeypatch):
     tiles = list(repeats.tiles(whole, np.array([0, len(whole)]), 35, 50))
     assert len(tiles) > 5 and all((p == whole[at : at + len(p)]).all() for p, _, at in tiles)
     assert [i for p, _, at in tiles for i in range(at, at + len(p) - 34)] == list(range(len(whole) - 34))
+
+
+def test_main_text_under_foreign_names():
+    """Names of articles may hold boilerplate words or say nothing; structure decides."""
+    nav, foot = '<nav><ul><li><a href="/a">menu</a><li><a href="/b">news</a></ul></nav>', "<footer>&copy; x</footer></body></html>"
+    prose = "<h1>Head</h1><p>The river rose early in the spring, and people moved their boats to the upper bank.</p><p>Nobody had seen such water, said the miller.</p>"
+    want = "Head The river rose early in the spring, and people moved their boats to the upper bank. Nobody had seen such water, said the miller."
+    names = ["social-history", "main-alert-story", "content", "story-nav-guide", "post comment-free", "sidebar-of-life", "q7"]
+    pages = [f'<html><head><title>t</title></head><body>{nav}<{tag} class="{name}">{prose}</{tag}>{foot}' for name in names for tag in ("article", "div")]
+    assert html.extract_many(pages, html.classifier()) == [want] * len(pages)
