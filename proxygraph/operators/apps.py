@@ -5,8 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.lineage import settle
+from ..plans.lineage import scratch, settle
 from ..sources.carriers import Graph
+from . import programs
 from .policies import Partitioned, degrees
 from .proxies import proxies
 
@@ -18,31 +19,13 @@ def pick_source(g: Graph) -> int:
 
 
 def bfs(g: Graph, source: int) -> DataFrame:
-    """(id, level) of reached nodes; data-driven frontier."""
-    edges = settle(g.edges.select("src", "dst"))
-    spark = edges.sparkSession
-    seen = front = spark.createDataFrame([(source, 0)], "id long, level int")
-    level = 0
-    while True:
-        level += 1
-        new = edges.join(front.select(F.col("id").alias("src")), "src").select(F.col("dst").alias("id")).distinct().join(seen, "id", "left_anti")
-        front = settle(new.withColumn("level", F.lit(level)))
-        if front.isEmpty():
-            return seen
-        seen = seen.union(front)
+    """(id, level) of reached nodes; only nodes that changed push on, and one table holds what is known."""
+    return programs.run_bfs(g, source).values.select("id", F.col("value").cast("int").alias("level"))
 
 
 def sssp(g: Graph, source: int) -> DataFrame:
     """(id, dist) of reached nodes; only nodes that changed push on."""
-    edges = settle(g.edges)
-    best = settle(edges.sparkSession.createDataFrame([(source, 0, True)], "id long, dist long, fresh boolean"))
-    while True:
-        cand = edges.join(best.where("fresh").select(F.col("id").alias("src"), "dist"), "src").groupBy(F.col("dst").alias("id")).agg(F.min(F.col("dist") + F.col("w")).alias("cand"))
-        both = best.join(cand, "id", "full")
-        fresh = F.col("cand").isNotNull() & (F.col("dist").isNull() | (F.col("cand") < F.col("dist")))
-        best = settle(both.select("id", F.least("dist", "cand").alias("dist"), fresh.alias("fresh")))
-        if best.where("fresh").isEmpty():
-            return best.select("id", "dist")
+    return programs.run_sssp(g, source).values.withColumnRenamed("value", "dist")
 
 
 def components(g: Graph, max_rounds: int = 200) -> DataFrame:
@@ -67,7 +50,7 @@ def pagerank(g: Graph, rounds: int = 100, damping: float = 0.85, tol: float | No
     rank = settle(g.nodes().withColumn("rank", F.lit(1.0 / max(g.n, 1))))
     for _ in range(rounds):
         got = edges.join(rank.withColumnRenamed("id", "src"), "src").groupBy(F.col("dst").alias("id")).agg(F.sum(F.col("rank") / F.col("out_deg")).alias("g"))
-        new = settle(rank.join(got, "id", "left").select("id", (F.lit((1 - damping) / g.n) + damping * F.coalesce("g", F.lit(0.0))).alias("rank"), F.col("rank").alias("old")))
+        new = settle(rank.join(got, "id", "left").select("id", (F.lit((1 - damping) / max(g.n, 1)) + damping * F.coalesce("g", F.lit(0.0))).alias("rank"), F.col("rank").alias("old")))
         moved = tol is not None and new.agg(F.max(F.abs(F.col("rank") - F.col("old")))).first()[0] > tol
         rank = new.select("id", "rank")
         if tol is not None and not moved:
@@ -75,27 +58,38 @@ def pagerank(g: Graph, rounds: int = 100, damping: float = 0.85, tol: float | No
     return rank
 
 
-def betweenness(g: Graph, source: int) -> DataFrame:
-    """(id, sigma, delta): path counts forward by level, dependencies backward; the source's own dependency is 0."""
-    lev = settle(bfs(g, source))
-    a, b = lev.select(F.col("id").alias("src"), F.col("level").alias("ls")), lev.select(F.col("id").alias("dst"), F.col("level").alias("ld"))
-    tight = settle(g.edges.select("src", "dst").join(a, "src").join(b, "dst").where("ld = ls + 1"))
-    deepest = lev.agg(F.max("level")).first()[0]
-    layer = settle(lev.where("level = 0").select("id", F.lit(1.0).alias("sigma")))
-    sigma = layer
-    for k in range(deepest):
-        layer = settle(tight.where(f"ls = {k}").join(layer.withColumnRenamed("id", "src"), "src").groupBy(F.col("dst").alias("id")).agg(F.sum("sigma").alias("sigma")))
-        sigma = sigma.union(layer)
-    sigma = settle(sigma)
-    part = settle(lev.where(f"level = {deepest}").select("id", F.lit(0.0).alias("delta")))
-    delta = part
-    for k in range(deepest - 1, -1, -1):
-        down = tight.where(f"ls = {k}").join(part.join(sigma, "id").select(F.col("id").alias("dst"), ((1 + F.col("delta")) / F.col("sigma")).alias("x")), "dst")
-        up = down.groupBy(F.col("src").alias("id")).agg(F.sum("x").alias("x"))
-        here = lev.where(f"level = {k}").select("id").join(sigma, "id").join(up, "id", "left")
-        part = settle(here.select("id", (F.col("sigma") * F.coalesce("x", F.lit(0.0))).alias("delta")))
-        delta = delta.union(part)
-    out = g.nodes().join(sigma, "id", "left").join(delta, "id", "left")
+def betweenness(g: Graph, source: int, weighted: bool = False) -> DataFrame:
+    """(id, sigma, delta): path counts forward, dependencies backward, layer by layer of equal distance; the source's own dependency is 0.
+
+    Layers are the distances that occur, so a tight edge of a weighted graph may skip some.
+    """
+    spark = g.edges.sparkSession
+    dist = sssp(g, source) if weighted else bfs(g, source).withColumnRenamed("level", "dist")
+    dist = settle(dist)
+    layers = [r["dist"] for r in dist.select("dist").distinct().orderBy("dist").collect()]  # as many as rounds follow
+    a, b = dist.select(F.col("id").alias("src"), F.col("dist").alias("ls")), dist.select(F.col("id").alias("dst"), F.col("dist").alias("ld"))
+    step = F.col("w") if weighted else F.lit(1)
+    tight = settle(g.edges.join(a, "src").join(b, "dst").where(F.col("ld") == F.col("ls") + step).select("src", "dst", "ls", "ld"))
+    known = scratch(spark)
+    settle(dist.where(F.col("dist") == layers[0]).select("id", F.lit(1.0).alias("sigma")), f"{known}/at=0")
+    for k, d in enumerate(layers[1:], 1):
+        sigma = spark.read.schema("id long, sigma double, at int").parquet(known).select(F.col("id").alias("src"), "sigma")
+        settle(tight.where(F.col("ld") == d).join(sigma, "src").groupBy(F.col("dst").alias("id")).agg(F.sum("sigma").alias("sigma")), f"{known}/at={k}")
+    sigma = settle(spark.read.schema("id long, sigma double, at int").parquet(known).select("id", "sigma"))
+    behind = scratch(spark)
+    nodes = dist.join(sigma, "id")
+    for k, d in enumerate(reversed(layers)):
+        here = nodes.where(F.col("dist") == d).select("id", "sigma")
+        if k:
+            past = spark.read.schema("id long, sigma double, delta double, at int").parquet(behind)
+            share = past.select(F.col("id").alias("dst"), ((1 + F.col("delta")) / F.col("sigma")).alias("x"))
+            up = tight.where(F.col("ls") == d).join(share, "dst").groupBy(F.col("src").alias("id")).agg(F.sum("x").alias("x"))
+            here = here.join(up, "id", "left")
+        else:
+            here = here.withColumn("x", F.lit(0.0))
+        settle(here.select("id", "sigma", (F.col("sigma") * F.coalesce("x", F.lit(0.0))).alias("delta")), f"{behind}/at={k}")
+    delta = spark.read.schema("id long, sigma double, delta double, at int").parquet(behind)
+    out = g.nodes().join(delta, "id", "left")
     return out.select("id", F.coalesce("sigma", F.lit(0.0)).alias("sigma"), F.when(F.col("id") == source, 0.0).otherwise(F.coalesce("delta", F.lit(0.0))).alias("delta"))
 
 

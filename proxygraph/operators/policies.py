@@ -66,8 +66,8 @@ def block_bounds(blocks: DataFrame) -> list[tuple[int, int]]:
 
 def block_of(col: Column, bounds: list[tuple[int, int]]) -> Column:
     """Block of an id by a balanced tree of comparisons with literal boundaries."""
-    if len(bounds) == 1:
-        return F.lit(bounds[0][1])
+    if len(bounds) < 2:  # no node at all: everything, that is nothing, is on host 0
+        return F.lit(bounds[0][1] if bounds else 0)
     mid = len(bounds) // 2
     return F.when(col < bounds[mid][0], block_of(col, bounds[:mid])).otherwise(block_of(col, bounds[mid:]))
 
@@ -84,8 +84,8 @@ def cut_incoming(g: Graph, hosts: int, balance: str = "edges") -> Partitioned:
     return Partitioned(g, e, blocks.withColumnRenamed("block", "host"), hosts, "iec")
 
 
-def cut_hybrid(g: Graph, hosts: int, side: str = "in", factor: int = 4) -> Partitioned:
-    """Edges of low-degree nodes follow that node's owner, edges of hubs the other end's; hubs exceed ``factor`` mean degrees.
+def cut_hybrid(g: Graph, hosts: int, side: str = "in", factor: int = 4, balance: str = "edges", threshold: int | None = None) -> Partitioned:
+    """Edges of low-degree nodes follow that node's owner, edges of hubs the other end's; hubs exceed ``factor`` mean degrees, or ``threshold`` edges.
 
     ``side`` 'auto' takes the side of the greater maximum degree.
     """
@@ -94,9 +94,9 @@ def cut_hybrid(g: Graph, hosts: int, side: str = "in", factor: int = 4) -> Parti
         top = deg.agg(F.max("in_deg").alias("i"), F.max("out_deg").alias("o")).first()
         side = "in" if (top["i"] or 0) >= (top["o"] or 0) else "out"
     key, other = ("dst", "src") if side == "in" else ("src", "dst")
-    m = g.edges.count()
-    hubs = deg.where(F.col(f"{side}_deg") * g.n > factor * m).select(F.col("id").alias(key), F.lit(True).alias("hub"))
-    blocks = node_blocks(g, hosts, "edges", side)
+    hub = F.col(f"{side}_deg") * g.n > factor * g.edges.count() if threshold is None else F.col(f"{side}_deg") > threshold
+    hubs = deg.where(hub).select(F.col("id").alias(key), F.lit(True).alias("hub"))
+    blocks = node_blocks(g, hosts, balance, side)
     bounds = block_bounds(blocks)
     # fewer than n / factor nodes can be hubs; the planner broadcasts them only below its size limit
     e = g.edges.join(hubs, key, "left").withColumn("host", F.when(F.col("hub"), block_of(F.col(other), bounds)).otherwise(block_of(F.col(key), bounds)))
@@ -105,7 +105,7 @@ def cut_hybrid(g: Graph, hosts: int, side: str = "in", factor: int = 4) -> Parti
 
 def cut_checkerboard(g: Graph, hosts: int) -> Partitioned:
     r, c = grid_shape(hosts)
-    e = g.edges.withColumn("host", F.expr(f"(src * {r} div {g.n}) * {c} + dst * {c} div {g.n}").cast("int"))
+    e = g.edges.withColumn("host", F.expr(f"(src * {r} div {max(g.n, 1)}) * {c} + dst * {c} div {max(g.n, 1)}").cast("int"))
     return Partitioned(g, e, node_blocks(g, hosts, "nodes").withColumnRenamed("block", "host"), hosts, "bvc")
 
 
@@ -119,10 +119,10 @@ def cut_cartesian(g: Graph, hosts: int, balance: str = "edges", initial: str = "
     return Partitioned(g, g.edges.withColumn("host", host.cast("int")), blocks.withColumnRenamed("block", "host"), hosts, "cart")
 
 
-def cut_jagged(g: Graph, hosts: int, granularity: str = "block") -> Partitioned:
+def cut_jagged(g: Graph, hosts: int, granularity: str = "block", balance: str = "edges") -> Partitioned:
     """Row blocks as the Cartesian cut; each row block (or each grid row, for 'stripe') has column cuts of its own that balance its edges."""
     r, c = grid_shape(hosts)
-    blocks = node_blocks(g, hosts, "edges", "out")
+    blocks = node_blocks(g, hosts, balance, "out")
     e = g.edges.withColumn("rb", block_of(F.col("src"), block_bounds(blocks)))
     if granularity == "stripe":
         e = e.withColumn("rb", (F.floor(F.col("rb") / c) * c).cast("int"))

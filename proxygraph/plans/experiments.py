@@ -5,14 +5,16 @@ from __future__ import annotations
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions import model
-from ..operators import apps, policies, programs, proxies, sync
-from ..sources.carriers import CARRIERS, Graph
+from ..functions import model, surface
+from ..operators import apps, distributed, policies, programs, proxies, sync
+from ..sources import store
+from ..sources.carriers import CARRIERS, Graph, table
 from ..streaming import edges as streams
-from . import oracle
-from .lineage import settle
+from . import oracle, rows
+from .lineage import scratch, settle
 
 HOSTS = 8
 POLICIES = ("oec", "iec", "hvc", "bvc", "jvc", "cart", "random")
@@ -130,12 +132,13 @@ def dynamic_balance(spark, sf_dir) -> DataFrame:
 
 
 def model_check(spark, sf_dir) -> DataFrame:
-    """Estimated and observed bytes of bfs under three cuts, and the rank of each."""
+    """Estimated and observed bytes of bfs under three cuts, and the rank of each cut by either (1 moves least)."""
     out = None
     for p in ("iec", "hvc", "cart"):
-        one = sync.model_check(*(lambda x: (x[0], x[1].changed))(traced_bfs(spark, sf_dir, p)))
+        one = settle(sync.model_check(*(lambda x: (x[0], x[1].changed))(traced_bfs(spark, sf_dir, p))))
         out = one if out is None else out.union(one)
-    return out
+    by = lambda c: F.rank().over(W.orderBy(c)).cast("long")  # noqa: E731  three rows
+    return out.withColumn("rank_estimated", by("estimated")).withColumn("rank_observed", by("observed"))
 
 
 def round_volume(spark, sf_dir, policy: str) -> DataFrame:
@@ -150,6 +153,76 @@ def volume_classes(spark, sf_dir) -> DataFrame:
     return sync.volume_classes(per, 10_000, 100_000)
 
 
+def placed_for(spark, sf_dir, app: str, policy: str, hosts: int = HOSTS) -> tuple[policies.Partitioned, int]:
+    """A partition for an app: weighted basket for sssp and pr, power-law for bfs, its symmetric closure for cc."""
+    g = graph(spark, sf_dir, "basket" if app in ("sssp", "pr") else "rmat")
+    if app == "cc":
+        g = policies.symmetrize(g)
+        g = Graph(settle(g.edges), g.n)
+    pg = policies.CUTS[policy](g, hosts)
+    pg.edges, pg.owners = settle(pg.edges), settle(pg.owners)
+    return pg, apps.pick_source(g)
+
+
+def partitioned_answer(spark, sf_dir, app: str, policy: str, hosts: int = HOSTS) -> DataFrame:
+    """The app run host by host with both phases; the answer must not depend on the cut or the number of hosts."""
+    pg, source = placed_for(spark, sf_dir, app, policy, hosts)
+    value = distributed.run(pg, app, source, rounds=10).values
+    names = {"bfs": "level", "sssp": "dist", "cc": "component", "pr": "rank"}
+    kind = {"bfs": F.col("value").cast("int"), "pr": F.round("value", 8)}.get(app, F.col("value"))
+    return value.select("id", kind.alias(names[app]))
+
+
+def partitioned_messages(spark, sf_dir, app: str, policy: str) -> DataFrame:
+    """(phase, messages) that the run itself sent."""
+    pg, source = placed_for(spark, sf_dir, app, policy)
+    sent = distributed.run(pg, app, source, rounds=10).traffic.groupBy("phase").agg(F.sum("n").alias("messages"))
+    both = spark.createDataFrame([("reduce",), ("broadcast",)], "phase string")
+    return both.join(sent, "phase", "left").select("phase", F.coalesce("messages", F.lit(0)).alias("messages"))
+
+
+def compare_sync(spark, sf_dir, app: str) -> DataFrame:
+    """(policy, sync, messages) of edge-cuts synchronised aware of the partition and not: what the rival comparison moves."""
+    out = None
+    for p in ("oec", "iec"):
+        for kind in ("aware", "gas"):
+            pg, source = placed_for(spark, sf_dir, app, p)
+            sent = distributed.run(pg, app, source, kind).traffic.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("messages"))
+            one = settle(sent.select(F.lit(p).alias("policy"), F.lit(kind).alias("sync"), "messages"))
+            out = one if out is None else out.union(one)
+    return out
+
+
+def dynamic_balance_of(spark, sf_dir, app: str) -> DataFrame:
+    """(policy, edges_touched, balance) of sssp or cc: one trace of changed nodes serves every cut, as answers do not depend on it."""
+    g = graph(spark, sf_dir, "basket" if app == "sssp" else "rmat")
+    if app == "cc":
+        g = policies.symmetrize(g)
+        g = Graph(settle(g.edges), g.n)
+    run, out = programs.run_sssp(g, apps.pick_source(g)) if app == "sssp" else programs.run_components(g), None
+    for p in POLICIES:
+        one = sync.dynamic_balance(policies.CUTS[p](g, HOSTS), run.changed).select(F.lit(p).alias("policy"), "edges_touched", "balance")
+        out = one if out is None else out.union(one)
+    return out
+
+
+def host_edges_balance(spark, sf_dir) -> DataFrame:
+    """(policy, edges_touched, balance) of pr, which touches every edge in every round: ten rounds."""
+    out = None
+    for p in POLICIES:
+        per = placed(spark, sf_dir, "rmat", p).edges.groupBy("host").agg(F.count("*").alias("c"))
+        one = per.agg((F.sum("c") * 10).alias("edges_touched"), F.round(F.max("c") * HOSTS / F.sum("c"), 6).alias("balance")).select(F.lit(p).alias("policy"), "*")
+        out = one if out is None else out.union(one)
+    return out
+
+
+def layout(spark, sf_dir, policy: str) -> DataFrame:
+    """(row_block, col_block, host, edges): how a cut lays out the blocks of the adjacency matrix."""
+    pg = placed(spark, sf_dir, "rmat", policy)
+    block = lambda c: F.expr(f"{c} * {HOSTS} div {pg.graph.n}").cast("int")
+    return pg.edges.groupBy(block("src").alias("row_block"), block("dst").alias("col_block"), "host").agg(F.count("*").alias("edges"))
+
+
 def mirrors(spark, sf_dir, policy: str) -> DataFrame:
     return proxies.mirrors_per_host(placed(spark, sf_dir, "rmat", policy))
 
@@ -169,13 +242,13 @@ def replication_scaling(spark, sf_dir) -> DataFrame:
 
 
 def pattern_table(spark, sf_dir) -> DataFrame:
-    rows = [model.pattern_row(p, h, v << 20) for p in ("ec", "hvc", "cart") for h in (8, 32, 256) for v in (1, 16, 256)]
-    return spark.createDataFrame(rows, "policy string, hosts int, phases int, partners int, messages long, bytes_each long")
+    cells = [model.pattern_row(p, h, v << 20) for p in ("ec", "hvc", "cart") for h in (8, 32, 256) for v in (1, 16, 256)]
+    return spark.createDataFrame(cells, "policy string, hosts int, phases int, partners int, messages long, bytes_each long")
 
 
 def initial_cuts(spark, sf_dir) -> DataFrame:
-    rows = [(a, p, k, model.initial_cut(a, p, k)) for a in model.INITIAL for p in ("ec", "hvc", "bvc", "jvc", "cart") for k in ("both", "crawl")]
-    return spark.createDataFrame(rows, "app string, policy string, skew string, initial string")
+    cells = [(a, p, k, model.initial_cut(a, p, k)) for a in model.INITIAL for p in ("ec", "hvc", "bvc", "jvc", "cart") for k in ("both", "crawl")]
+    return spark.createDataFrame(cells, "app string, policy string, skew string, initial string")
 
 
 def geomean_published(spark, sf_dir) -> DataFrame:
@@ -211,7 +284,68 @@ def stream_assign(spark, sf_dir) -> DataFrame:
 
 
 def stream_dedup(spark, sf_dir) -> DataFrame:
-    return streams.drain(streams.first_edges(streams.event_stream(spark, sf_dir))).select("event_id", "src", "dst")
+    """Every third event comes twice; one of the two stays."""
+    once = streams.event_stream(spark, sf_dir)
+    again = streams.event_stream(spark, sf_dir).where("event_id % 3 = 0")
+    return streams.drain(streams.first_edges(once.union(again))).select("event_id", "src", "dst")
+
+
+def relational(spark, sf_dir, name: str) -> DataFrame:
+    """A relational row over views of the Cartesian cut of the basket graph: e, asg, own, deg, and the given tables."""
+    pg = placed(spark, sf_dir, "basket", "cart")
+    views = {"e": pg.graph.edges, "asg": pg.edges, "own": pg.owners, "deg": policies.degrees(pg.graph)} | {t: table(spark, sf_dir, t) for t in ("pages", "orders", "events")}
+    named = {f"rel_{k}": v for k, v in views.items()}
+    for k, v in named.items():
+        v.createOrReplaceTempView(k)
+    return spark.sql(rows.spark_text(name))
+
+
+def pivot_phases(spark, sf_dir) -> DataFrame:
+    """(host, reduce, broadcast): mirrors a host sends for, one column a phase."""
+    wide = proxies.partners(placed(spark, sf_dir, "basket", "cart")).groupBy(F.col("from_host").alias("host")).pivot("phase", ["reduce", "broadcast"]).agg(F.sum("n"))
+    return wide.na.fill(0)
+
+
+def stored_layout(spark, sf_dir) -> DataFrame:
+    """(host, parts, edges): a layout by host keeps a host's edges together."""
+    e = placed(spark, sf_dir, "basket", "cart").edges.repartitionByRange(HOSTS, "host").withColumn("part", F.spark_partition_id())
+    return e.groupBy("host").agg(F.count_distinct("part").alias("parts"), F.count("*").alias("edges"))
+
+
+def sql_function(spark, sf_dir) -> DataFrame:
+    """(src, dst, host) of the checkerboard cut by a function that SQL users can call."""
+    g = graph(spark, sf_dir, "basket")
+    surface.register(spark, g.n, HOSTS)
+    g.edges.createOrReplaceTempView("udf_edges")
+    return spark.sql("SELECT src, dst, host_of_edge(src, dst) AS host FROM udf_edges")
+
+
+def grid_function(spark, sf_dir) -> DataFrame:
+    """(hosts, host, grid_row, grid_col) by a table function."""
+    surface.register(spark, 1, HOSTS)
+    return spark.sql("SELECT hosts, g.host, g.grid_row, g.grid_col FROM VALUES (8), (32), (7) t(hosts), LATERAL grid_layout(hosts) g")
+
+
+def store_round_trip(spark, sf_dir) -> DataFrame:
+    """(host, edges, nodes) of two hosts, read back by partition pruning."""
+    path = scratch(spark)
+    store.save_partition(placed(spark, sf_dir, "basket", "cart"), path)
+    pg = store.load_partition(spark, path, [1, 4])
+    nodes = pg.owners.groupBy("host").agg(F.count("*").alias("nodes"))
+    return pg.edges.groupBy("host").agg(F.count("*").alias("edges")).join(nodes, "host")
+
+
+def stream_owners(spark, sf_dir) -> DataFrame:
+    owners = placed(spark, sf_dir, "basket", "cart").owners
+    return streams.drain(streams.with_owner(streams.event_stream(spark, sf_dir), owners)).select("event_id", "src", "host")
+
+
+def stream_pairs(spark, sf_dir) -> DataFrame:
+    return streams.drain(streams.follow_ups(streams.event_stream(spark, sf_dir), "1 hour")).select("first_id", "next_id", "src")
+
+
+def stream_degrees(spark, sf_dir) -> DataFrame:
+    return streams.drain(streams.degree_states(streams.event_stream(spark, sf_dir), 50), "update").select("src", "degree", "hub")
 
 
 def regret_published(spark, sf_dir) -> DataFrame:
@@ -222,8 +356,8 @@ def regret_published(spark, sf_dir) -> DataFrame:
 
 
 def decision_tree(spark, sf_dir) -> DataFrame:
-    rows = [(o, lo, p) for o in (False, True) for lo in (False, True) for p in (8, 32, 64, 256)]
-    t = spark.createDataFrame(rows, "offline boolean, long_running boolean, hosts int")
+    cells = [(o, lo, p) for o in (False, True) for lo in (False, True) for p in (8, 32, 64, 256)]
+    t = spark.createDataFrame(cells, "offline boolean, long_running boolean, hosts int")
     return t.withColumn("policy", model.choose_policy(F.col("offline"), F.col("long_running"), F.col("hosts")))
 
 
@@ -240,6 +374,14 @@ def queries() -> dict:
     out |= {"q_static_balance_xec": partial(balance, policy="xec"), "q_replication_xec": partial(replication, policy="xec"), "q_round_volume_cart": partial(round_volume, policy="cart")}
     out |= {"q_dynamic_balance_bfs": dynamic_balance, "q_model_check": model_check, "q_volume_classes": volume_classes, "q_replication_scaling": replication_scaling, "q_pattern_table": pattern_table}
     out |= {"q_initial_cut": initial_cuts, "q_geomean_published": geomean_published, "q_rel_moved_edges": moved, "q_rel_two_hop": two_hop, "q_rel_best_policy_rollup": best_policy}
+    out |= {f"q_dist_bfs_{p}": partial(partitioned_answer, app="bfs", policy=p) for p in POLICIES} | {f"q_dist_messages_{p}": partial(partitioned_messages, app="bfs", policy=p) for p in ("oec", "iec", "hvc", "bvc", "jvc", "cart")}
+    out |= {f"q_dist_{a}_{p}": partial(partitioned_answer, app=a, policy=p) for a in ("sssp", "cc", "pr") for p in ("oec", "hvc", "cart")} | {"q_dist_bfs_cart_4": partial(partitioned_answer, app="bfs", policy="cart", hosts=4)}
+    out |= {f"q_sync_gas_vs_aware_{a}": partial(compare_sync, app=a) for a in ("bfs", "sssp", "cc")} | {"q_dynamic_balance_pr": host_edges_balance}
+    out |= {f"q_dynamic_balance_{a}": partial(dynamic_balance_of, app=a) for a in ("sssp", "cc")}
+    out |= {f"q_layout_{p}": partial(layout, policy=p) for p in ("bvc", "cart", "jvc")}
+    out |= {f"q_rel_{x}": partial(relational, name=x) for x in rows.NAMES} | {"q_rel_pivot_phases": pivot_phases, "q_rel_layout_by_host": stored_layout}
+    out |= {"q_udf_host_of_edge": sql_function, "q_udf_grid_layout": grid_function, "q_src_partition_store": store_round_trip}
+    out |= {"q_stream_static_join": stream_owners, "q_stream_interval_join": stream_pairs, "q_stream_degrees": stream_degrees}
     out |= {"q_stream_windows": stream_windows, "q_stream_assign": stream_assign, "q_stream_dedup": stream_dedup}
     return out
 
@@ -256,6 +398,15 @@ def oracle_sql() -> dict[str, str]:
     for p in ("oec", "iec", "hvc", "bvc", "jvc", "cart"):
         out |= {f"q_sync_bfs_{p}": oracle.sync_bfs("rmat", p, HOSTS), f"q_sync_pr_{p}": oracle.sync_pr("rmat", p, HOSTS, 10), f"q_mirrors_{p}": oracle.mirrors("rmat", p, HOSTS), f"q_replication_profile_{p}": oracle.profile("rmat", p, HOSTS)}
     out["q_dynamic_balance_bfs"] = oracle.dynamic_balance("rmat", POLICIES, HOSTS)
+    out |= {f"q_dist_bfs_{p}": oracle.bfs("rmat") for p in (*POLICIES, "cart_4")} | {f"q_dist_messages_{p}": oracle.bfs_messages("rmat", p, HOSTS) for p in ("oec", "iec", "hvc", "bvc", "jvc", "cart")}
+    for p in ("oec", "hvc", "cart"):
+        out |= {f"q_dist_sssp_{p}": oracle.sssp("basket"), f"q_dist_cc_{p}": oracle.components("rmat"), f"q_dist_pr_{p}": oracle.pagerank("basket", 10)}
+    out |= {"q_cc_rmat": oracle.components("rmat"), "q_bc_basket": oracle.betweenness("basket"), "q_dynamic_balance_pr": oracle.static_rounds("rmat", POLICIES, HOSTS, 10)}
+    out |= {f"q_layout_{p}": oracle.layout("rmat", p, HOSTS) for p in ("bvc", "cart", "jvc")}
+    out |= {f"q_rel_{x}": rows.duckdb_text(x, oracle.placement("basket", "cart", HOSTS)) for x in rows.NAMES} | rows.others(oracle, HOSTS)
+    out |= {f"q_sync_{a}_{p}": oracle.sync_traced(a, p, HOSTS) for a in ("sssp", "cc") for p in ("oec", "cart")} | {f"q_dynamic_balance_{a}": oracle.dynamic_traced(a, POLICIES, HOSTS) for a in ("sssp", "cc")}
+    out |= {"q_replication_scaling": oracle.replication_scaling("rmat", ("oec", "bvc", "cart"), (4, 16, 64, 256)), "q_round_volume_cart": oracle.round_volume("rmat", "cart", HOSTS), "q_volume_classes": oracle.volume_classes("rmat", "cart", HOSTS, 10_000, 100_000)}
+    out["q_sync_gas_vs_aware_bfs"] = oracle.gas_vs_aware_bfs("rmat", HOSTS)
     out["q_rel_moved_edges"] = oracle.moved("rmat", "oec", "cart", HOSTS)
     out["q_rel_two_hop"] = oracle.two_hop("basket")
     out["q_geomean_published"] = f"SELECT hosts, round(exp(avg(ln(ec / cart))), 4) AS speedup FROM (VALUES {oracle.values(PUBLISHED)}) t(graph, app, hosts, ec, cart, best) GROUP BY hosts"

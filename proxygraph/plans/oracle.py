@@ -27,6 +27,8 @@ e AS (SELECT o_custkey AS src, l_suppkey + c AS dst, CAST(sum(l_quantity) AS BIG
 nn AS (SELECT c + (SELECT count(*) FROM supplier) AS n FROM cn)""",
 }
 
+CARRIERS["rmat_sym"] = CARRIERS["rmat"].replace("e AS (SELECT DISTINCT", "e0 AS (SELECT DISTINCT") + ",\ne AS (SELECT src, dst, min(w) AS w FROM (SELECT src, dst, w FROM e0 UNION ALL SELECT dst, src, w FROM e0) GROUP BY 1, 2)"
+
 _DEG = """nodes AS (SELECT unnest(range(n)) AS id FROM nn),
 deg AS (SELECT id, (SELECT n FROM nn) AS n, coalesce(o.c, 0) AS od, coalesce(i.c, 0) AS idg FROM nodes LEFT JOIN (SELECT src, count(*) AS c FROM e GROUP BY 1) o ON id = o.src LEFT JOIN (SELECT dst, count(*) AS c FROM e GROUP BY 1) i ON id = i.dst)"""
 
@@ -180,3 +182,87 @@ def stream_assign(p: int) -> str:
 
 def stream_windows(p: int) -> str:
     return f"SELECT epoch_us(date_trunc('day', ts)) AS start_us, host, count(*) AS edges FROM ({_placed_events(p)}) GROUP BY 1, 2"
+
+
+def components(carrier: str) -> str:
+    return f"""WITH RECURSIVE {CARRIERS[carrier]},\n{_DEG},
+both_ways AS MATERIALIZED (SELECT src, dst FROM e UNION SELECT dst, src FROM e),
+cc(id, c) USING KEY (id) AS (SELECT id, id FROM nodes UNION
+  SELECT s.dst, min(cc.c) FROM cc JOIN both_ways s ON s.src = cc.id LEFT JOIN recurring.cc old ON old.id = s.dst GROUP BY s.dst HAVING min(cc.c) < min(old.c))
+SELECT id, c AS component FROM cc"""
+
+
+def betweenness(carrier: str, depth: int = 12) -> str:
+    """Path counts and dependencies, one pair of tables a level."""
+    text = f"WITH RECURSIVE {CARRIERS[carrier]},\n{_DEG},\n{SOURCE},\n{LEVELS},\ntight AS MATERIALIZED (SELECT src, dst, a.level AS l FROM e JOIN lv a ON a.id = src JOIN lv b ON b.id = dst WHERE b.level = a.level + 1),\ns0 AS (SELECT id, CAST(1 AS DOUBLE) AS s FROM src0)"
+    for k in range(1, depth + 1):
+        text += f",\ns{k} AS MATERIALIZED (SELECT dst AS id, sum(s) AS s FROM tight JOIN s{k - 1} ON s{k - 1}.id = src WHERE l = {k - 1} GROUP BY dst)"
+    text += ",\nd{0} AS (SELECT id, s, CAST(0 AS DOUBLE) AS d FROM s{0})".format(depth)
+    for k in range(depth - 1, -1, -1):
+        text += f",\nd{k} AS MATERIALIZED (SELECT id, s, s * coalesce(x, 0) AS d FROM s{k} LEFT JOIN (SELECT src, sum((1 + d) / s) AS x FROM tight JOIN d{k + 1} ON d{k + 1}.id = dst WHERE l = {k} GROUP BY src) ON src = id)"
+    every = " UNION ALL ".join(f"SELECT * FROM d{k}" for k in range(depth + 1))
+    return text + f",\nbc AS ({every})\nSELECT nodes.id, round(coalesce(s, 0), 6) AS sigma, round(CASE WHEN nodes.id IN (SELECT id FROM src0) THEN 0 ELSE coalesce(d, 0) END, 6) AS delta FROM nodes LEFT JOIN bc USING (id)"
+
+
+def static_rounds(carrier: str, names: tuple, p: int, rounds: int) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({placement(carrier, x, p)} SELECT '{x}' AS policy, CAST(sum(c) * {rounds} AS BIGINT) AS edges_touched, round(CAST(max(c) * {p} AS DOUBLE) / CAST(sum(c) AS DOUBLE), 6) AS balance FROM (SELECT host, count(*) AS c FROM asg GROUP BY 1))" for x in names)
+
+
+def layout(carrier: str, policy: str, p: int) -> str:
+    return placement(carrier, policy, p) + f"\nSELECT CAST(src * {p} // n AS INTEGER) AS row_block, CAST(dst * {p} // n AS INTEGER) AS col_block, host, count(*) AS edges FROM asg, nn GROUP BY 1, 2, 3"
+
+
+def gas_vs_aware_bfs(carrier: str, p: int) -> str:
+    """Messages of one bfs: mirrors that remember what they have seen, and all mirrors of a touched node."""
+    one = "SELECT '{x}' AS policy, '{k}' AS sync, CAST(sum(messages) AS BIGINT) AS messages FROM ({q}){w}"
+    return " UNION ALL ".join(one.format(x=x, k=k, q=q(carrier, x, p), w=w) for x in ("oec", "iec") for k, q, w in (("aware", bfs_messages, ""), ("gas", sync_bfs, " WHERE sync = 'gas'")))
+
+
+def trace(app: str, rounds: int) -> str:
+    """CTEs up to changed(round, id): sssp from the source, or cc from all nodes, one table a round."""
+    start, on = ("SELECT id, CAST(0 AS BIGINT) AS v FROM src0", "c.v + w") if app == "sssp" else ("SELECT id, id AS v FROM nodes", "c.v")
+    text = f"{SOURCE},\nc0 AS MATERIALIZED ({start}),\nv0 AS (SELECT * FROM c0)"
+    for k in range(1, rounds + 1):
+        text += f",\nc{k} AS MATERIALIZED (SELECT x.id, x.v FROM (SELECT dst AS id, min({on}) AS v FROM c{k - 1} c JOIN e ON src = c.id GROUP BY dst) x LEFT JOIN v{k - 1} o ON o.id = x.id WHERE o.v IS NULL OR x.v < o.v)"
+        text += f",\nv{k} AS MATERIALIZED (SELECT id, min(v) AS v FROM (SELECT * FROM v{k - 1} UNION ALL SELECT * FROM c{k}) GROUP BY id)"
+    return text + ",\nchanged AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT {k} AS round, id FROM c{k}" for k in range(rounds + 1)) + ")"
+
+
+def _carrier(app: str) -> tuple[str, int]:
+    return ("basket", 20) if app == "sssp" else ("rmat_sym", 10)
+
+
+def sync_traced(app: str, policy: str, p: int) -> str:
+    carrier, rounds = _carrier(app)
+    return placement(carrier, policy, p) + f""",\n{PROX},\n{trace(app, rounds)},
+mi AS MATERIALIZED (SELECT px.id, px.host, own.host AS owner, has_in, has_out FROM px JOIN own USING (id) WHERE NOT is_master),
+held AS (SELECT DISTINCT round + 1 AS round, dst AS id, asg.host FROM asg JOIN changed c ON c.id = src),
+msg AS (SELECT 'reduce' AS phase, host AS a, owner AS b FROM held JOIN mi USING (id, host) UNION ALL SELECT 'broadcast', owner, host FROM changed JOIN mi USING (id) WHERE has_out)
+SELECT phase, count(*) AS messages, count(DISTINCT (a, b)) AS pairs FROM msg GROUP BY 1"""
+
+
+def dynamic_traced(app: str, names: tuple, p: int) -> str:
+    carrier, rounds = _carrier(app)
+    return " UNION ALL ".join(f"""SELECT * FROM ({placement(carrier, x, p)},\n{trace(app, rounds)},
+wk AS (SELECT round, host, count(*) AS c FROM asg JOIN changed c ON c.id = src GROUP BY 1, 2),
+rd AS (SELECT round, max(c) AS most, sum(c) AS c FROM wk GROUP BY 1)
+SELECT '{x}' AS policy, CAST(sum(c) AS BIGINT) AS edges_touched, round(CAST(sum(most) * {p} AS DOUBLE) / CAST(sum(c) AS DOUBLE), 6) AS balance FROM rd)""" for x in names)
+
+
+def replication_scaling(carrier: str, names: tuple, hosts: tuple) -> str:
+    return " UNION ALL ".join(f"SELECT '{x}' AS policy, {h} AS hosts, avg_replication FROM ({replication(carrier, x, h)})" for x in names for h in hosts)
+
+
+def round_volume(carrier: str, policy: str, p: int, b: int = 8) -> str:
+    """Bytes of each round and phase: the least of explicit ids, a bitset and all values, by pair of hosts."""
+    return placement(carrier, policy, p) + f""",\n{PROX},\n{SOURCE},\n{LEVELS},
+mi AS MATERIALIZED (SELECT px.id, px.host, own.host AS owner, has_in, has_out FROM px JOIN own USING (id) WHERE NOT is_master),
+msg AS (SELECT round, 'reduce' AS phase, host AS a, owner AS b, count(*) AS n FROM (SELECT DISTINCT level + 1 AS round, dst AS id, asg.host FROM asg JOIN lv ON lv.id = src) JOIN mi USING (id, host) GROUP BY ALL
+  UNION ALL SELECT level, 'broadcast', owner, host, count(*) FROM lv JOIN mi USING (id) WHERE has_out GROUP BY ALL),
+sh AS (SELECT 'reduce' AS phase, host AS a, owner AS b, count(*) AS k FROM mi WHERE has_in GROUP BY ALL UNION ALL SELECT 'broadcast', owner, host, count(*) FROM mi WHERE has_out GROUP BY ALL)
+SELECT round, phase, CAST(sum(least(n * {8 + b}, CAST(ceil(k / 8.0) AS BIGINT) + n * {b}, k * {b})) AS BIGINT) AS bytes FROM msg JOIN sh USING (phase, a, b) GROUP BY ALL"""
+
+
+def volume_classes(carrier: str, policy: str, p: int, low: int, high: int) -> str:
+    return f"""SELECT class, count(*) AS rounds, round(100.0 * count(*) / sum(count(*)) OVER (), 2) AS percent FROM (
+  SELECT CASE WHEN sum(bytes) <= {low} THEN 'low' WHEN sum(bytes) <= {high} THEN 'medium' ELSE 'high' END AS class FROM ({round_volume(carrier, policy, p)}) GROUP BY round) GROUP BY class"""

@@ -41,6 +41,31 @@ def first_edges(stream: DataFrame, late: str = "1 hour") -> DataFrame:
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def with_owner(stream: DataFrame, owners: DataFrame) -> DataFrame:
+    """Edges with the host that owns their source: a stream joined with a partition's static owner table; unknown sources go."""
+    return stream.join(owners.select(F.col("id").alias("src"), "host"), "src")
+
+
+def follow_ups(stream: DataFrame, within: str, late: str = "1 hour") -> DataFrame:
+    """(first_id, next_id, src): later edges of the same source within an interval; state older than that is dropped."""
+    a = stream.withWatermark("ts", late).select(F.col("event_id").alias("first_id"), "src", F.col("ts").alias("t"))
+    b = stream.withWatermark("ts", late).select(F.col("event_id").alias("next_id"), F.col("src").alias("s"), F.col("ts").alias("u"))
+    return a.join(b, F.expr(f"src = s AND u > t AND u <= t + INTERVAL {within}")).select("first_id", "next_id", "src", "t", "u")
+
+
+def degree_states(stream: DataFrame, hub: int) -> DataFrame:
+    """(src, degree, hub) after every batch that touched a source: its degree so far is kept as state, so that it turns hub once."""
+    import pandas as pd
+
+    def count(key, batches, state):
+        degree = (state.get[0] if state.exists else 0) + sum(len(b) for b in batches)
+        state.update((degree,))
+        yield pd.DataFrame({"src": [key[0]], "degree": [degree], "hub": [degree >= hub]})
+
+    narrow = stream.select("src", "event_id")
+    return narrow.groupBy("src").applyInPandasWithState(count, "src long, degree long, hub boolean", "degree long", "update", "NoTimeout")
+
+
 def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
     """Run over all that is there, into a table of the shared folder; 'complete' keeps the last state of the result."""
     spark, root = stream.sparkSession, scratch(stream.sparkSession)
