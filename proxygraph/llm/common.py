@@ -58,6 +58,23 @@ def with_row_keys(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(*row_keys(id_col, text_col), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
 
+def trimmed(scan):
+    """An Arrow scan that hands freed memory back to the system when its partition ends; workers live on between stages."""
+
+    def run(batches):
+        yield from scan(batches)
+        import ctypes
+
+        import pyarrow as pa
+
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        if hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+            libc.malloc_trim(0)
+
+    return run
+
+
 def packed(names: list[str]) -> Column:
     """The named columns as one struct ``row``, so that no name of theirs can clash with an operator's own."""
     return F.struct(*[F.col(f"`{c}`") for c in names] or [F.lit(0).alias("none")]).alias("row")

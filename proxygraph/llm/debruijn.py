@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import anchors, repeats
-from .common import Written
+from .common import Written, trimmed
 
 STRETCH = "anchor long, content long, n long, at int, len int, source long, edge long, proof long, p long, s long"
 #: Low bits of a source coordinate: the word's place in its text; the bits above name the text.
@@ -176,4 +176,4 @@ def remove_repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: s
     live.drop()
     found.drop()
     out = T.StructType([T.StructField("row", docs.schema), *own.fields])
-    return repeats.attach(docs, spans.df, id_col, text_col).mapInArrow(_apply(out, text_col, keep_text), out).select("row.*", *own.names)
+    return repeats.attach(docs, spans.df, id_col, text_col).mapInArrow(trimmed(_apply(out, text_col, keep_text)), out).select("row.*", *own.names)

@@ -21,6 +21,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from . import anchors
+from .common import trimmed
 
 PROFILE_SIZE = 400
 MAX_N = 3
@@ -139,7 +140,7 @@ def learn_profiles(docs: DataFrame, text_col: str, lang_col: str, id_col: str, t
                     at = np.flatnonzero(np.concatenate(([True], (lang[1:] != lang[:-1]) | (g[1:] != g[:-1]))))
                     yield pa.record_batch([pa.array(names).take(pa.array(lang[at])), pa.array(g[at]), pa.array(np.add.reduceat(c, at))], names=["lang", "gram", "n"])
 
-    grams = sample.mapInArrow(count, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    grams = sample.mapInArrow(trimmed(count), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     best = grams.withColumn("rank", F.row_number().over(W.partitionBy("lang").orderBy(F.desc("n"), "gram"))).where(F.col("rank") <= profile_size)
     out: dict[str, list] = {}
     for r in best.select("lang", "rank", "gram").orderBy("lang", "rank").toLocalIterator():
@@ -190,7 +191,7 @@ def identify(docs: DataFrame, profiles: dict[str, np.ndarray], text_col: str = "
             best, score = classify(data, off, profiles, profile_size, max_n)
             yield pa.record_batch([*(batch.column(c) for c in rest), table.take(pa.array(np.where(best < 0, len(names) - 1, best))), pa.array(score)], names=[*rest, lang_out, score_out])
 
-    return docs.mapInArrow(scan, out)
+    return docs.mapInArrow(trimmed(scan), out)
 
 
 def held_out(id_col: Column) -> Column:

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import anchors, repeats
-from .common import packed
+from .common import packed, trimmed
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 N_BEST = 4
@@ -452,4 +452,4 @@ def encode_column(docs: DataFrame, text_col: str = "text", path: str = MODEL, n:
             yield pa.record_batch([batch.column(c) if c in through else cols[c] for c in schema.names], names=schema.names)
 
     order = [c for c in docs.columns if c in names or (keep_text and c == text_col)]
-    return held.mapInArrow(scan, schema).select(*(F.col("text").alias(c) if c == text_col else F.col("row")[c].alias(c) for c in order), *own.names)
+    return held.mapInArrow(trimmed(scan), schema).select(*(F.col("text").alias(c) if c == text_col else F.col("row")[c].alias(c) for c in order), *own.names)

@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import anchors
-from .common import Written, packed, row_keys, with_row_keys
+from .common import Written, packed, row_keys, trimmed, with_row_keys
 
 RUN_SCHEMA = "k1 long, k2 long, start int, n_win int, anchor long, content long"
 #: Bytes of text (or units) handled by one round of array operations.
@@ -80,7 +80,7 @@ def run_table(docs: DataFrame, mode: str, width: int, gram: int) -> DataFrame:
                     pa.array(r["anchor"].view(np.int64)), pa.array(r["content"].view(np.int64)),
                 ], names=["k1", "k2", "start", "n_win", "anchor", "content"])
 
-    return docs.mapInArrow(scan, RUN_SCHEMA)
+    return docs.mapInArrow(trimmed(scan), RUN_SCHEMA)
 
 
 def live_runs(runs: DataFrame) -> Written:
@@ -108,7 +108,7 @@ def fetch(docs: DataFrame, types: DataFrame, cut: Callable, schema: str) -> Data
     The list per document is bounded by the document's own length.
     """
     wanted = types.groupBy("k1", "k2").agg(F.collect_list(F.struct("start", "n_win", "anchor", "content", "n", "types")).alias("wanted"))
-    return docs.join(wanted, ["k1", "k2"]).mapInArrow(cut, schema)
+    return docs.join(wanted, ["k1", "k2"]).mapInArrow(trimmed(cut), schema)
 
 
 def wanted_pieces(batches, mode: str, width: int, limit: int = SLICE) -> Iterator[tuple[pa.StructArray, np.ndarray, np.ndarray]]:

@@ -24,7 +24,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import anchors, repeats
-from .common import Written, connected_components
+from .common import Written, connected_components, trimmed
 
 SEGMENTS = 9
 BUCKET = 64
@@ -61,7 +61,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             yield pa.record_batch([batch.column(id_col), pa.array(fps.view(np.int64))], names=[id_col, "fp"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, F.col(text_col).alias("t")).mapInArrow(scan, f"`{id_col}` {kind}, fp long")
+    return docs.select(id_col, F.col(text_col).alias("t")).mapInArrow(trimmed(scan), f"`{id_col}` {kind}, fp long")
 
 
 def segment_masks(segments: int = SEGMENTS) -> list[int]:

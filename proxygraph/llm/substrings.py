@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from . import anchors, induced, repeats
-from .common import Written
+from .common import Written, trimmed
 
 #: Bytes of text in one suffix array, at least one anchor's group.
 SHARD_BYTES = 1 << 19
@@ -76,11 +76,11 @@ def flagged_ranges(frags: DataFrame, width: int, grams: tuple[int, ...], hot: in
     """(anchor, content, lo, hi): repeated ranges of types.  ``frags``: FRAGMENT, written; ``grams``: lengths of the anchors still to try."""
     cold = frags.where(F.col("types") <= hot) if grams else frags
     shards = cold.select("anchor", "content", "n", "frag").repartition("anchor").sortWithinPartitions("anchor", "content")
-    found = shards.mapInArrow(_sort_shards(width), FLAGGED)
+    found = shards.mapInArrow(trimmed(_sort_shards(width)), FLAGGED)
     much = frags.where(F.col("types") > hot)
     if not grams or not much.limit(1).count():
         return found
-    parts = Written(much.select("anchor", "content", "n", "frag").mapInArrow(_anchor_again(width, grams[0]), PART))
+    parts = Written(much.select("anchor", "content", "n", "frag").mapInArrow(trimmed(_anchor_again(width, grams[0])), PART))
     one = Written(parts.df.groupBy("sub_anchor", "sub_content").agg(F.sum("n").alias("n"), F.max("frag").alias("frag")))
     few = one.df.groupBy("sub_anchor").agg(F.count("*").alias("types"), F.min("n").alias("least"))
     subs = Written(one.df.join(few, "sub_anchor").select(F.col("sub_anchor").alias("anchor"), F.col("sub_content").alias("content"), "n", "types", "frag", "least"))
@@ -197,4 +197,4 @@ def remove_repeated_bytes(
     live.drop()
     flagged.drop()
     out = T.StructType([T.StructField("row", docs.schema), *own.fields])
-    return repeats.attach(docs, spans.df, id_col, text_col).mapInArrow(_apply(out, text_col, keep_bytes), out).select("row.*", *own.names)
+    return repeats.attach(docs, spans.df, id_col, text_col).mapInArrow(trimmed(_apply(out, text_col, keep_bytes)), out).select("row.*", *own.names)
