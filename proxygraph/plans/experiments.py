@@ -10,13 +10,14 @@ from pyspark.sql import functions as F
 
 from ..functions import model, surface
 from ..operators import apps, distributed, policies, programs, proxies, sync
-from ..sources import store
+from ..sources import build, store
 from ..sources.carriers import CARRIERS, Graph, table
 from ..streaming import edges as streams
 from . import oracle, rows
 from .lineage import scratch, settle
 
 HOSTS = 8
+SIMPLIFY = (("drop", "min"), ("drop", "sum"), ("keep", "max"), ("keep", "count"))
 POLICIES = ("oec", "iec", "hvc", "bvc", "jvc", "cart", "random")
 
 # fixed values: published seconds on crawl and power-law inputs, columns ec, cart and the best of all policies, at 32 and 256 hosts
@@ -58,7 +59,25 @@ def partners(spark, sf_dir, policy: str) -> DataFrame:
 def properties(spark, sf_dir, carrier: str) -> DataFrame:
     g = graph(spark, sf_dir, carrier)
     one = policies.degrees(g).agg(F.count("*").alias("nodes"), F.sum("out_deg").alias("edges"), F.max("out_deg").alias("max_out"), F.max("in_deg").alias("max_in"))
-    return one
+    ratio = F.round(F.col("edges").cast("double") / F.col("nodes"), 6)
+    return one.withColumn("edges_per_node", ratio).withColumn("csr_bytes", 8 * (F.col("nodes") + 1 + F.col("edges")))
+
+
+def dense_edges(spark, sf_dir, order: str) -> DataFrame:
+    """customer -> part, quantities summed, keys far apart made dense."""
+    li = table(spark, sf_dir, "lineitem").select("l_orderkey", (F.col("l_partkey") + 1000000007).alias("part"), F.col("l_quantity").cast("long").alias("q"))
+    rows = li.join(table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey"), "l_orderkey")
+    return build.graph_from_edges(rows, "o_custkey", "part", "q", combine="sum", order=order)[0].edges
+
+
+def simplified(spark, sf_dir, loops: str, combine: str) -> DataFrame:
+    w = W.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice")
+    rows = table(spark, sf_dir, "lineitem").select(F.col("l_partkey").alias("src"), F.lead("l_partkey").over(w).alias("dst"), F.col("l_quantity").cast("long").alias("w"))
+    return build.simplify(rows, loops, combine)
+
+
+def scattered(spark, sf_dir, carrier: str) -> DataFrame:
+    return build.affine_permutation(graph(spark, sf_dir, carrier), 81007, 12345).edges
 
 
 def bfs(spark, sf_dir, carrier: str) -> DataFrame:
@@ -382,6 +401,9 @@ def queries() -> dict:
     out |= {f"q_rel_{x}": partial(relational, name=x) for x in rows.NAMES} | {"q_rel_pivot_phases": pivot_phases, "q_rel_layout_by_host": stored_layout}
     out |= {"q_udf_host_of_edge": sql_function, "q_udf_grid_layout": grid_function, "q_src_partition_store": store_round_trip}
     out |= {"q_stream_static_join": stream_owners, "q_stream_interval_join": stream_pairs, "q_stream_degrees": stream_degrees}
+    out |= {f"q_dense_ids_{o}": partial(dense_edges, order=o) for o in ("natural", "random")} | {"q_affine_ids_basket": partial(scattered, carrier="basket")}
+    out |= {f"q_simplify_{lo}_{c}": partial(simplified, loops=lo, combine=c) for lo, c in SIMPLIFY}
+    out |= {f"q_cc_{c}": partial(components, carrier=c) for c in ("doclines", "sparse_op", "handoff")} | {f"q_bfs_{c}": partial(bfs, carrier=c) for c in ("chain", "handoff", "web")}
     out |= {"q_stream_windows": stream_windows, "q_stream_assign": stream_assign, "q_stream_dedup": stream_dedup}
     return out
 
@@ -406,6 +428,9 @@ def oracle_sql() -> dict[str, str]:
     out |= {f"q_rel_{x}": rows.duckdb_text(x, oracle.placement("basket", "cart", HOSTS)) for x in rows.NAMES} | rows.others(oracle, HOSTS)
     out |= {f"q_sync_{a}_{p}": oracle.sync_traced(a, p, HOSTS) for a in ("sssp", "cc") for p in ("oec", "cart")} | {f"q_dynamic_balance_{a}": oracle.dynamic_traced(a, POLICIES, HOSTS) for a in ("sssp", "cc")}
     out |= {"q_replication_scaling": oracle.replication_scaling("rmat", ("oec", "bvc", "cart"), (4, 16, 64, 256)), "q_round_volume_cart": oracle.round_volume("rmat", "cart", HOSTS), "q_volume_classes": oracle.volume_classes("rmat", "cart", HOSTS, 10_000, 100_000)}
+    out |= {f"q_dense_ids_{o}": oracle.dense_edges(o) for o in ("natural", "random")} | {"q_affine_ids_basket": oracle.scattered("basket", 81007, 12345)}
+    out |= {f"q_simplify_{lo}_{c}": oracle.simplified(lo, c) for lo, c in SIMPLIFY}
+    out |= {f"q_cc_{c}": oracle.components(c) for c in ("doclines", "sparse_op", "handoff")} | {f"q_bfs_{c}": oracle.bfs(c) for c in ("handoff", "web")} | {"q_bfs_chain": oracle.bfs("chain", 1000)}
     out["q_sync_gas_vs_aware_bfs"] = oracle.gas_vs_aware_bfs("rmat", HOSTS)
     out["q_rel_moved_edges"] = oracle.moved("rmat", "oec", "cart", HOSTS)
     out["q_rel_two_hop"] = oracle.two_hop("basket")

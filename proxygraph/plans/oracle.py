@@ -27,6 +27,25 @@ e AS (SELECT o_custkey AS src, l_suppkey + c AS dst, CAST(sum(l_quantity) AS BIG
 nn AS (SELECT c + (SELECT count(*) FROM supplier) AS n FROM cn)""",
 }
 
+CARRIERS |= {
+    "chain": """ev AS (SELECT event_id AS src, ts, lead(event_id) OVER w AS dst, lead(ts) OVER w AS later FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+e AS (SELECT src, dst, greatest(date_sub('second', ts, later), 1) AS w FROM ev WHERE dst IS NOT NULL),
+nn AS (SELECT count(*) AS n FROM events)""",
+    "handoff": """ev AS (SELECT user_id AS src, lead(user_id) OVER (PARTITION BY date_trunc('hour', ts) ORDER BY ts, event_id) AS dst FROM events),
+e AS (SELECT DISTINCT src, dst, CAST(1 AS BIGINT) AS w FROM ev WHERE src <> dst),
+nn AS (SELECT max(user_id) + 1 AS n FROM events)""",
+    "sparse_op": """li AS (SELECT DISTINCT l_orderkey AS src, l_partkey + (SELECT count(*) FROM orders) AS dst FROM lineitem WHERE l_quantity >= 49),
+pos AS (SELECT key, row_number() OVER (ORDER BY key) - 1 AS id FROM (SELECT src AS key FROM li UNION SELECT dst FROM li)),
+e AS (SELECT a.id AS src, b.id AS dst, CAST(1 AS BIGINT) AS w FROM li JOIN pos a ON a.key = src JOIN pos b ON b.key = dst),
+nn AS (SELECT count(*) AS n FROM pos)""",
+    "doclines": """li AS (SELECT doc_id AS src, unnest(string_split(text, chr(10))) AS name FROM documents),
+e AS (SELECT DISTINCT src, (SELECT count(*) FROM documents) + dense_rank() OVER (ORDER BY name) - 1 AS dst, CAST(1 AS BIGINT) AS w FROM li WHERE length(name) >= 20),
+nn AS (SELECT (SELECT count(*) FROM documents) + count(DISTINCT dst) AS n FROM e)""",
+    "web": """li AS (SELECT page_id AS src, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS name FROM pages),
+e AS (SELECT DISTINCT src, (SELECT count(*) FROM pages) + dense_rank() OVER (ORDER BY name) - 1 AS dst, CAST(1 AS BIGINT) AS w FROM li),
+nn AS (SELECT (SELECT count(*) FROM pages) + count(DISTINCT dst) AS n FROM e)""",
+}
+
 CARRIERS["rmat_sym"] = CARRIERS["rmat"].replace("e AS (SELECT DISTINCT", "e0 AS (SELECT DISTINCT") + ",\ne AS (SELECT src, dst, min(w) AS w FROM (SELECT src, dst, w FROM e0 UNION ALL SELECT dst, src, w FROM e0) GROUP BY 1, 2)"
 
 _DEG = """nodes AS (SELECT unnest(range(n)) AS id FROM nn),
@@ -87,8 +106,26 @@ SOURCE = "src0 AS (SELECT src AS id FROM e GROUP BY src ORDER BY count(*) DESC,
 LEVELS = "bf(id, level) AS (SELECT id, 0 FROM src0 UNION SELECT dst, level + 1 FROM bf JOIN e ON e.src = bf.id WHERE level < 12),\nlv AS (SELECT id, min(level) AS level FROM bf GROUP BY id)"
 
 
-def bfs(carrier: str) -> str:
-    return f"WITH RECURSIVE {CARRIERS[carrier]},\n{SOURCE},\n{LEVELS}\nSELECT id, level FROM lv"
+def bfs(carrier: str, depth: int = 12) -> str:
+    return f"WITH RECURSIVE {CARRIERS[carrier]},\n{SOURCE},\n{LEVELS.replace('level < 12', f'level < {depth}')}\nSELECT id, level FROM lv"
+
+
+def dense_edges(order: str, seed: int = 1) -> str:
+    line = "key" if order == "natural" else f"md5('{seed}:' || key), key"
+    return f"""WITH li AS (SELECT o_custkey AS src, l_partkey + 1000000007 AS dst, sum(CAST(l_quantity AS BIGINT)) AS w FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1, 2),
+pos AS (SELECT key, row_number() OVER (ORDER BY {line}) - 1 AS id FROM (SELECT src AS key FROM li UNION SELECT dst FROM li))
+SELECT a.id AS src, b.id AS dst, CAST(w AS BIGINT) AS w FROM li JOIN pos a ON a.key = src JOIN pos b ON b.key = dst"""
+
+
+def simplified(loops: str, combine: str) -> str:
+    value = "count(*)" if combine == "count" else f"CAST({combine}(w) AS BIGINT)"
+    where = " AND src <> dst" if loops == "drop" else ""
+    return f"""SELECT src, dst, {value} AS w FROM (SELECT l_partkey AS src, lead(l_partkey) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice) AS dst, CAST(l_quantity AS BIGINT) AS w
+FROM lineitem) WHERE dst IS NOT NULL{where} GROUP BY 1, 2"""
+
+
+def scattered(carrier: str, a: int, b: int) -> str:
+    return f"WITH RECURSIVE {CARRIERS[carrier]},\nz AS (SELECT CAST(1 AS BIGINT) << CAST(ceil(log2(n)) AS BIGINT) AS size FROM nn)\nSELECT (src * {a} + {b}) % size AS src, (dst * {a} + {b}) % size AS dst, w FROM e, z"
 
 
 def bfs_messages(carrier: str, policy: str, p: int) -> str:
@@ -113,7 +150,7 @@ def pagerank(carrier: str, rounds: int) -> str:
 
 
 def properties(carrier: str) -> str:
-    return f"WITH RECURSIVE {CARRIERS[carrier]},\n{_DEG}\nSELECT count(*) AS nodes, (SELECT count(*) FROM e) AS edges, max(od) AS max_out, max(idg) AS max_in FROM deg"
+    return f"WITH RECURSIVE {CARRIERS[carrier]},\n{_DEG}\nSELECT count(*) AS nodes, (SELECT count(*) FROM e) AS edges, round(CAST((SELECT count(*) FROM e) AS DOUBLE) / count(*), 6) AS edges_per_node, max(od) AS max_out, max(idg) AS max_in, 8 * (count(*) + 1 + (SELECT count(*) FROM e)) AS csr_bytes FROM deg"
 
 
 def sync_bfs(carrier: str, policy: str, p: int) -> str:

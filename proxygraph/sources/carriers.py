@@ -92,4 +92,53 @@ def trade(spark: SparkSession, sf_dir: str) -> Graph:
     return Graph(e, n + table(spark, sf_dir, "supplier").count())
 
 
-CARRIERS = {"rmat": rmat, "basket": basket, "trade": trade}
+def chain(spark: SparkSession, sf_dir: str) -> Graph:
+    """event -> next event of the same user, whole seconds between (1 at least) as weight: paths of many rounds."""
+    ev = table(spark, sf_dir, "events").select("event_id", "user_id", "ts")
+    w = W.partitionBy("user_id").orderBy("ts", "event_id")
+    e = ev.select(F.col("event_id").alias("src"), F.lead("event_id").over(w).alias("dst"), "ts", F.lead("ts").over(w).alias("later")).where("dst is not null")
+    gap = F.greatest(F.timestamp_diff("SECOND", F.col("ts"), F.col("later")), F.lit(1))
+    return Graph(e.select("src", "dst", gap.cast("long").alias("w")), ev.count())
+
+
+def handoff(spark: SparkSession, sf_dir: str) -> Graph:
+    """user -> next other user of the same hour; small and dense."""
+    ev = table(spark, sf_dir, "events").select("event_id", "user_id", "ts")
+    w = W.partitionBy(F.date_trunc("hour", "ts")).orderBy("ts", "event_id")
+    e = ev.select(F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst")).where("dst is not null and src <> dst").distinct()
+    return Graph(e.withColumn("w", F.lit(1).cast("long")), (ev.agg(F.max("user_id")).first()[0] or -1) + 1)
+
+
+def sparse_op(spark: SparkSession, sf_dir: str) -> Graph:
+    """order -> part of its lines of quantity 49 or more, dense ids (orders first) of the nodes that have an edge: many fragments."""
+    from .build import graph_from_edges
+
+    n = table(spark, sf_dir, "orders").count()
+    li = table(spark, sf_dir, "lineitem").where("l_quantity >= 49").select(F.col("l_orderkey").alias("src"), (F.col("l_partkey") + n).alias("dst"))
+    return graph_from_edges(li)[0]
+
+
+def _second_kind(links: DataFrame, n: int) -> Graph:
+    """(src long, name): names get ids behind the ``n`` of the first kind, in their order."""
+    from .build import dense_ids
+
+    ids = dense_ids(links.select(F.col("name").alias("key")))
+    e = links.join(ids.withColumnRenamed("key", "name"), "name").select("src", (F.col("id") + n).alias("dst")).distinct()
+    return Graph(e.withColumn("w", F.lit(1).cast("long")), n + ids.count())
+
+
+def doclines(spark: SparkSession, sf_dir: str) -> Graph:
+    """document -> its distinct lines of 20 characters or more: many components, one large."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    lines = docs.select(F.col("doc_id").alias("src"), F.explode(F.split("text", "\n")).alias("name")).where("length(name) >= 20")
+    return _second_kind(lines, docs.count())
+
+
+def web(spark: SparkSession, sf_dir: str) -> Graph:
+    """page -> path of each link in it."""
+    pages = table(spark, sf_dir, "pages").select("page_id", "html")
+    links = pages.select(F.col("page_id").alias("src"), F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("name"))
+    return _second_kind(links, pages.count())
+
+
+CARRIERS = {"rmat": rmat, "basket": basket, "trade": trade, "chain": chain, "handoff": handoff, "sparse_op": sparse_op, "doclines": doclines, "web": web}
