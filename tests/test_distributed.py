@@ -104,3 +104,11 @@ def test_sessions_and_duplicates(spark):
     assert once.count() == spark.read.parquet(f"{SF}/events.parquet").count()
     bursts = streams.drain(streams.sessions(streams.event_stream(spark, SF), "1 hour"), "complete")
     assert bursts.agg(F.sum("edges")).first()[0] == once.count()
+
+
+def test_community_cut_broadcasts_no_table_of_nodes(spark):
+    """Hash tables of all nodes filled the driver; small ones here would be broadcast too if the planner could."""
+    rows = [(i, (i * k + 1) % 40, 1) for i in range(40) for k in (3, 7) if i != (i * k + 1) % 40]
+    pg = policies.CUTS["xec"](Graph(spark.createDataFrame(rows, COLS).distinct(), 40), 4)
+    assert "Broadcast" not in pg.edges._jdf.queryExecution().executedPlan().toString()
+    assert pg.edges.count() == len(set(rows)) and pg.owners.count() == 40
