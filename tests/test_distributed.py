@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from proxygraph.operators import apps, distributed, policies, programs, proxies
+from proxygraph.operators import apps, distributed, policies, programs, proxies, sync
 from proxygraph.plans import experiments
 from proxygraph.sources import store
 from proxygraph.sources.carriers import Graph
@@ -112,3 +112,25 @@ def test_community_cut_broadcasts_no_table_of_nodes(spark):
     pg = policies.CUTS["xec"](Graph(spark.createDataFrame(rows, COLS).distinct(), 40), 4)
     assert "Broadcast" not in pg.edges._jdf.queryExecution().executedPlan().toString()
     assert pg.edges.count() == len(set(rows)) and pg.owners.count() == 40
+
+
+@pytest.mark.parametrize("policy", ["oec", "iec", "hvc", "cart", "jvc"])
+def test_totals_are_what_hosts_send(spark, tiny, policy):
+    """Messages counted from one trace are those of the host-by-host runs."""
+    more = Graph(spark.createDataFrame([(i, (i * k + 1) % 30, 1 + i * k % 9) for i in range(30) for k in (3, 7, 11) if i != (i * k + 1) % 30], COLS).dropDuplicates(["src", "dst"]), 30)
+    g = tiny if policy == "jvc" else more
+    pg = policies.CUTS[policy](g, 4)
+    run = programs.run_sssp(g, 0)
+    got = {r["sync"]: r["messages"] for r in sync.totals(pg, run, experiments.ALONG["sssp"]).collect()}
+    assert got == {k: distributed.run(pg, "sssp", 0, k).traffic.agg(F.sum("n")).first()[0] for k in ("aware", "gas")}
+
+
+def test_one_pass_places_as_each_cut_does(tiny):
+    g = policies.with_degrees(tiny)
+    names = experiments.POLICIES
+    rows = policies.place_all(g, names, 4).collect()
+    for p in names:
+        assert {(r["src"], r["dst"]): r[f"host_{p}"] for r in rows} == {(r["src"], r["dst"]): r["host"] for r in policies.CUTS[p](tiny, 4).edges.collect()}
+    changed = programs.run_bfs(tiny, 0).changed
+    got = {r["policy"]: (r["edges_touched"], r["balance"]) for r in sync.dynamic_balances(policies.place_all(g, names, 4), names, 4, changed).collect()}
+    assert got == {p: tuple(sync.dynamic_balance(policies.CUTS[p](tiny, 4), changed).first()) for p in names}
