@@ -78,7 +78,7 @@ def test_published_regrets(spark):
         ("kron30", 32): [44.74, 13.33, 12.5, 9.31, 21.31], ("kron30", 256): [0, 0, 0, 20.99, 0],
         ("clueweb12", 32): [68.98, 0, 55.62, 11.89, 0], ("clueweb12", 256): [0, 0, 0, 3.62, 0],
     }
-    got = {(r["graph"], r["hosts"], r["app"]): r["regret"] for r in experiments.regret_published(spark, SF).collect()}
+    got = {(r["graph"], r["hosts"], r["app"]): r["regret"] for r in experiments.regrets(experiments.published(spark)).collect()}
     for (graph, hosts), cells in want.items():
         assert [got[graph, hosts, a] for a in ("bc", "bfs", "cc", "pr", "sssp")] == pytest.approx(cells, abs=0.011)
 

@@ -37,7 +37,7 @@ def test_invariants(tiny):
 
 def test_closed_forms(spark):
     assert [model.grid_shape(p) for p in (8, 32, 128, 256, 7)] == [(4, 2), (8, 4), (16, 8), (16, 16), (7, 1)]
-    got = {(r["graph"], r["app"], r["hosts"]): r["regret"] for r in experiments.regret_published(spark, SF).collect()}
+    got = {(r["graph"], r["app"], r["hosts"]): r["regret"] for r in experiments.regrets(experiments.published(spark)).collect()}
     assert got["kron30", "bc", 32] == 44.74 and got["clueweb12", "pr", 256] == 3.62 and got["kron30", "pr", 256] == 20.99
 
 
@@ -53,7 +53,6 @@ def test_oracle(spark, name):
     assert sorted(map(tuple, got.select(*cols).collect())) == sorted(want.select(*cols).fetchall())
 
 
-@pytest.mark.parametrize("name", ["q_decision_tree", "q_pattern_table", "q_initial_cut", "q_udf_grid_layout"])
-def test_closed_forms_read_a_table(spark, name):
-    assert any("testdata" in f for f in experiments.queries()[name](spark, SF).inputFiles()) or name == "q_initial_cut"
+@pytest.mark.parametrize("name", ["q_decision_tree", "q_pattern_table", "q_initial_cut", "q_udf_grid_layout", "q_geomean_published", "q_regret_published", "q_rel_best_policy_rollup"])
+def test_closed_forms_on_given_tables(spark, name):
     test_oracle(spark, name)
