@@ -32,6 +32,17 @@ SEED = 42
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 
 
+def majority(lanes: np.ndarray) -> int:
+    """The bits set in over half of the hashes, as an unsigned int.  ``lanes``: eight bytes a hash."""
+    n = len(lanes)
+    if n < 2000:
+        ones = np.unpackbits(lanes, axis=1).sum(0, dtype=np.int64)
+    else:
+        table = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1).astype(np.int64)
+        ones = np.concatenate([np.bincount(lanes[:, k], minlength=256) @ table for k in range(8)])
+    return int.from_bytes(np.packbits(2 * ones > n).tobytes(), "big")
+
+
 def fingerprint(text: bytes, shingle: int = 3) -> int:
     """64-bit SimHash as an unsigned int; 0 without words."""
     words = text.translate(_LOWER).split()
@@ -42,13 +53,7 @@ def fingerprint(text: bytes, shingle: int = 3) -> int:
     h = xxhash.xxh64_digest
     n = len(words) - shingle + 1
     raw = b"".join([h(b" ".join(x), SEED) for x in zip(*(words[k:] for k in range(shingle)), strict=False)])
-    lanes = np.frombuffer(raw, np.uint8).reshape(n, 8)
-    if n < 2000:
-        ones = np.unpackbits(lanes, axis=1).sum(0, dtype=np.int64)
-    else:
-        table = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1).astype(np.int64)
-        ones = np.concatenate([np.bincount(lanes[:, k], minlength=256) @ table for k in range(8)])
-    return int.from_bytes(np.packbits(2 * ones > n).tobytes(), "big")
+    return majority(np.frombuffer(raw, np.uint8).reshape(n, 8))
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3) -> DataFrame:
